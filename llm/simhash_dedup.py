@@ -7,7 +7,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from llm.common import as_bytes, materialise, pick, remove, slices
@@ -95,8 +95,9 @@ def links(nodes: DataFrame) -> DataFrame:
     odd = F.bit_count("fp") % 2 == 1
     variants = live.select("node", "fp", F.explode(F.when(odd, _array(ball(2))).otherwise(_array(ball(1)))).alias("mask"))
     variants = variants.select(F.col("fp").bitwiseXOR(F.col("mask")).alias("variant"), "node", (F.bit_count("mask") <= 1).alias("close"))
-    met = variants.groupBy("variant").agg(F.min(F.when(F.col("close"), F.col("node"))).alias("hub"), F.count("*").alias("met")).where("met > 1 and hub is not null").select("variant", "hub")
-    return variants.join(met, "variant").where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
+    met = Window.partitionBy("variant")
+    near = variants.select("node", F.min(F.when(F.col("close"), F.col("node"))).over(met).alias("hub"))
+    return near.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
 
 
 def near_duplicates(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
