@@ -16,13 +16,17 @@ from llm.components import components
 RADIUS = 3
 SEED = 42
 HALF = 32
+#: Least hashes that a sketch keeps (16 bits each), and the bands that bring likenesses of 0.8 together: 1 - (1 - 0.8**5)**24 is over 0.9999.
+SKETCH, BANDS, BAND_ROWS = 128, 24, 5
+#: Estimated likeness at which texts are near-duplicates. The estimate's deviation is 0.035 at 0.8, so true 0.8 is found in 93 of 100 pairs.
+LIKENESS = 0.75
 
 
-def fingerprint(text: bytes, shingle: int) -> int:
-    """64-bit SimHash of the word shingles (repeats count); A-Z is lower-cased, no word gives zero."""
+def shingle_hashes(text: bytes, shingle: int) -> np.ndarray:
+    """XXH64 of the word shingles in order, repeats included, as rows of 8 big-endian bytes; A-Z is lower-cased."""
     words = text.lower().split()
     if not words:
-        return 0
+        return np.zeros((0, 8), np.uint8)
     if len(words) <= shingle:
         grams = [b" ".join(words)]
     else:
@@ -33,13 +37,34 @@ def fingerprint(text: bytes, shingle: int) -> int:
         starts = [0, *[e + 1 for e in ends[: len(words) - shingle]]]
         grams = [joined[a:b] for a, b in zip(starts, ends[shingle - 1 :])]
     digest = xxhash.xxh64_digest
-    raw = np.frombuffer(b"".join([digest(g, SEED) for g in grams]), np.uint8).reshape(-1, 8)
+    return np.frombuffer(b"".join([digest(g, SEED) for g in grams]), np.uint8).reshape(-1, 8)
+
+
+def fingerprint(text: bytes, shingle: int) -> int:
+    """64-bit SimHash of the word shingles (repeats count); no word gives zero."""
+    return _fold(shingle_hashes(text, shingle))
+
+
+def _fold(raw: np.ndarray) -> int:
     votes = np.zeros(64, np.int64)
     for at in range(0, len(raw), 8192):
         votes += np.unpackbits(raw[at : at + 8192], axis=1).sum(axis=0, dtype=np.int64)
     return int.from_bytes(np.packbits(2 * votes > len(raw)).tobytes(), "big", signed=True)
 
 
+_DRAWS = np.random.default_rng(8).integers(0, 1 << 64, (2, SKETCH, 1), np.uint64) | np.uint64(1)
+
+
+def sketch(raw: np.ndarray) -> bytes | None:
+    """16 bits of each of SKETCH least hashes of a text's shingles; None without shingles."""
+    if not len(raw):
+        return None
+    hashes, least = raw.view(">u8").ravel().astype(np.uint64), np.full(SKETCH, np.iinfo(np.uint64).max)
+    for at in range(0, len(hashes), 2048):
+        least = np.minimum(least, ((hashes[at : at + 2048] ^ _DRAWS[0]) * _DRAWS[1]).min(axis=1))
+    return ((least * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype("<u2").tobytes()
+
+
 def fingerprints(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``(doc_id, fp)`` for every row; null text counts as empty (fingerprint zero)."""
 
@@ -51,6 +76,41 @@ def fingerprints(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", text
     return pick(docs, doc_id=id_col, text=text_col).mapInArrow(run, "doc_id long, fp long")
 
 
+def sketches(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``(doc_id, fp, sketch)`` for every row; the sketch of a text without words is null."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches):
+            hashes = [shingle_hashes(t, shingle) for t in as_bytes(part.column("text"))]
+            columns = [part.column("doc_id").cast(pa.int64()), pa.array(map(_fold, hashes), pa.int64()), pa.array(map(sketch, hashes), pa.binary())]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "fp", "sketch"])
+
+    return pick(docs, doc_id=id_col, text=text_col).mapInArrow(run, "doc_id long, fp long, sketch binary")
+
+
+def alike(nodes: DataFrame, likeness: float) -> DataFrame:
+    """``nodes(node, sketch)`` to ``(a, b)`` whose sketches agree in at least the share ``likeness``.
+
+    Nodes that agree on a whole band are candidates. Each meets the least and the largest node of the band's bucket, so
+    rows stay in proportion to the nodes; buckets differ from band to band, and components join what shares a hub.
+    """
+    width = 2 * BAND_ROWS
+    keys = F.array(*[F.xxhash64(F.lit(i), F.substring("sketch", 1 + i * width, width)) for i in range(BANDS)])
+    bands = nodes.where("sketch is not null").select("node", F.explode(keys).alias("key"))
+    hubs = bands.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
+    met = bands.join(hubs, "key").select("node", F.explode(F.array("low", "high")).alias("hub")).where("node <> hub")
+    pairs = met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
+    held = nodes.select("node", "sketch")
+    both = pairs.join(held.toDF("a", "sa"), "a").join(held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches, 4096):
+            one, two = [np.frombuffer(b"".join(part.column(c).to_pylist()), "<u2").reshape(-1, SKETCH) for c in ("sa", "sb")]
+            yield part.select(["a", "b"]).filter(pa.array((one == two).mean(axis=1) >= likeness))
+
+    return both.mapInArrow(run, "a long, b long")
+
+
 def ball(radius: int) -> list[int]:
     """Masks that change up to ``radius`` bits, as signed longs.
 
@@ -100,26 +160,32 @@ def links(nodes: DataFrame) -> DataFrame:
     return near.where("node <> hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
 
 
-def near_duplicates(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", text_col: str = "text", likeness: float | None = None) -> DataFrame:
     """``(doc_id, fp, component_id)`` per row of ``docs``.
 
-    Fingerprints within 3 bits link; ``component_id`` is the least doc_id reachable. Equal texts share a fingerprint and
-    so a component; rows with a null id join no others and take the component of their fingerprint, if it has one.
-    Repeated rows come back as often as they came. Empty tables give empty results.
+    Fingerprints within 3 bits link; ``component_id`` is the least doc_id reachable. With ``likeness``, texts whose
+    shingle sets are estimated at least so alike link as well: three bits of a fingerprint hold only the closest copies.
+    Equal texts share a fingerprint and so a component; rows with a null id join no others and take the component of
+    their fingerprint, if it has one. Repeated rows come back as often as they came. Empty tables give empty results.
     """
-    fps = materialise(fingerprints(docs, shingle, id_col, text_col), "fingerprints")
+    fps = materialise(fingerprints(docs, shingle, id_col, text_col) if likeness is None else sketches(docs, shingle, id_col, text_col), "fingerprints")
     nodes = materialise(fps.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("node")), "nodes")
-    labels = components(links(nodes.select("node", "fp")), "simhash")
+    linked = links(nodes.select("node", "fp"))
+    extra = None
+    if likeness is not None:
+        extra = materialise(nodes.select("node").join(fps.select(F.col("doc_id").alias("node"), "sketch"), "node").dropDuplicates(["node"]), "sketches")
+        linked = linked.union(alike(extra, likeness))
+    labels = components(linked, "simhash")
     whole = nodes.join(labels, "node", "left").select("fp", F.coalesce("label", "node").alias("component_id"))
     whole = materialise(whole, "classes")
-    remove(labels)
-    remove(nodes)
+    for table in (labels, nodes, *[extra] * (extra is not None)):
+        remove(table)
     return fps.join(whole, "fp", "left").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def keep_one(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text", likeness: float = LIKENESS) -> DataFrame:
     """The rows of ``docs`` whose id is the least of its near-duplicate component (rows without an id stay)."""
-    classes = near_duplicates(docs, shingle, id_col, text_col)
+    classes = near_duplicates(docs, shingle, id_col, text_col, likeness)
     dropped = classes.where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias("__dropped")).distinct()
     return docs.join(dropped, docs[id_col] == dropped["__dropped"], "left_anti")
 

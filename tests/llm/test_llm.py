@@ -76,6 +76,25 @@ def test_ball_links_are_exact(spark):
     assert classes(links) == classes([(a, b) for a in range(len(fps)) for b in range(a) if (fps[a] ^ fps[b]).bit_count() <= 3])
 
 
+def test_near_copies_of_likeness_are_dropped(spark):
+    """Copies with single words changed; brute force on five-word shingle sets tells what must and what must not link."""
+    rng, texts = random.Random(12), []
+    for _ in range(40):
+        base = [rng.choice(WORDS) for _ in range(rng.choice([30, 200, 3000]))]
+        changed = lambda share: [rng.choice(WORDS) if rng.random() < share else w for w in base]  # noqa: E731,B023
+        texts += [" ".join(t) for t in (base, changed(0.005), changed(0.01), changed(0.3))]
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    like = lambda a, b: len(sets[a] & sets[b]) / len(sets[a] | sets[b])
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in simhash_dedup.near_duplicates(frame, 5, likeness=simhash_dedup.LIKENESS).collect()}
+    for a in range(len(texts)):
+        for b in range(a):
+            assert got[a] == got[b] or like(a, b) < 0.85
+            assert got[a] != got[b] or like(a, b) > 0.5 or a // 4 == b // 4
+    assert all(got[i] == i for i in range(3, len(texts), 4))
+    assert {r.doc_id for r in simhash_dedup.keep_one(frame).collect()} == {i for i in got if got[i] == i}
+
+
 def test_packing(docs, empty):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     from tokenizers import Tokenizer
