@@ -18,6 +18,8 @@ LENGTH = 4096
 DIMS, BITS, BUCKETS = 4, 15, 256
 #: Distinct words whose ids a worker keeps, and tokens of a range partition, about.
 CACHE, RANGE_TOKENS = 600_000, 1 << 26
+#: Chunks that one call of the tokenizer takes.
+JOINED = 2000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -31,10 +33,21 @@ class Encoder(dict):
 
         self.tokenizer = Tokenizer.from_file(path)
 
+    def _joined(self, chunks: list[bytes]) -> dict[bytes, bytes]:
+        """Ids of many chunks by one call on their joined text; the ids' offsets tell the chunks apart."""
+        texts = [w.decode("utf-8", "replace") for w in chunks]
+        got = self.tokenizer.encode(" ".join(texts), add_special_tokens=False)
+        ends = np.cumsum([len(t) + 1 for t in texts])
+        cuts = [0, *(4 * np.searchsorted([o[0] for o in got.offsets], ends)).tolist()]
+        raw = np.array(got.ids, "<u4").tobytes()
+        return {w: raw[a:b] for w, a, b in zip(chunks, cuts, cuts[1:])}
+
     def encode(self, texts: list[bytes], end: int) -> list[bytes]:
         words = [t.split() for t in texts]
         new = list({w for ws in words for w in ws if w not in self})
-        made = {w: np.array(e.ids, "<u4").tobytes() for w, e in zip(new, self.tokenizer.encode_batch([w.decode("utf-8", "replace") for w in new], add_special_tokens=False))}
+        made: dict[bytes, bytes] = {}
+        for at in range(0, len(new), JOINED):
+            made |= self._joined(new[at : at + JOINED])
         if len(self) < CACHE:
             self.update(made)
             made = {}
