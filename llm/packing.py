@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 import os
 import zlib
 from collections.abc import Iterator
@@ -9,6 +10,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,13 +20,29 @@ LENGTH = 4096
 DIMS, BITS, BUCKETS = 4, 15, 256
 #: Distinct words whose ids a worker keeps, and tokens of a range partition, about.
 CACHE, RANGE_TOKENS = 600_000, 1 << 26
-#: Chunks that one call of the tokenizer takes.
-JOINED = 2000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
+#: The normaliser and the pre-tokenizer whose work the fast path below does itself.
+SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+NORMALISERS = [("NFC", None), ("Replace", r"\s+"), ("Lowercase", None)]
+#: Code points below this are their own normal form C and have lower-case forms that need no context.
+LATIN = 0x250
+
+
+def _byte_letters() -> dict[int, str]:
+    """Byte-level BPE's spelling of each Latin code point: printable bytes stand for themselves, the others follow from 256 on."""
+    shown = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    letter = {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(sorted({*range(256)} - shown))}
+    return {c: "".join(letter[b] for b in chr(c).encode()) for c in range(LATIN)}
+
+
 class Encoder(dict):
-    """Ids (little-endian unsigned 32-bit) by white-space chunk; the tokenizer drops white space, so chunks are independent."""
+    """Ids (little-endian unsigned 32-bit) by white-space chunk; the tokenizer drops white space, so chunks are independent.
+
+    A chunk seen for the first time is split here and its pieces go to the BPE model alone, if it is of printable Latin code
+    points and holds no special token's text; any other chunk, or another tokenizer's, goes through the whole tokenizer.
+    """
 
     def __init__(self, path: str):
         super().__init__()
@@ -32,29 +50,38 @@ class Encoder(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-
-    def _joined(self, chunks: list[bytes]) -> dict[bytes, bytes]:
-        """Ids of many chunks by one call on their joined text; the ids' offsets tell the chunks apart."""
-        texts = [w.decode("utf-8", "replace") for w in chunks]
-        got = self.tokenizer.encode(" ".join(texts), add_special_tokens=False)
-        ends = np.cumsum([len(t) + 1 for t in texts])
-        cuts = [0, *(4 * np.searchsorted([o[0] for o in got.offsets], ends)).tolist()]
-        raw = np.array(got.ids, "<u4").tobytes()
-        return {w: raw[a:b] for w, a, b in zip(chunks, cuts, cuts[1:])}
+        self.model = self.tokenizer.model
+        self.raw = [i.to_bytes(4, "little") for i in range(self.tokenizer.get_vocab_size())]
+        made = json.loads(self.tokenizer.to_str())
+        steps = [(n["type"], n.get("pattern", {}).get("Regex")) for n in (made["normalizer"] or {}).get("normalizers", [])]
+        cuts = (made["pre_tokenizer"] or {}).get("pretokenizers", [])
+        self.known = steps == NORMALISERS and len(cuts) == 2 and cuts[0].get("pattern") == {"Regex": SPLIT} and cuts[0]["invert"] and cuts[1]["type"] == "ByteLevel" and not cuts[1]["add_prefix_space"] and not cuts[1]["use_regex"]
+        self.split = regex.compile(SPLIT).findall
+        self.letters = _byte_letters()
+        self.special = regex.compile("|".join(regex.escape(t["content"]) for t in made["added_tokens"]) or "(?!)").search
+        self.pieces: dict[str, bytes] = {}
+
+    def _piece(self, piece: str) -> bytes:
+        ids = b"".join([self.raw[t.id] for t in self.model.tokenize(piece.translate(self.letters))])
+        if len(self.pieces) < CACHE:
+            self.pieces[piece] = ids
+        return ids
+
+    def __missing__(self, chunk: bytes) -> bytes:
+        text = chunk.decode("utf-8", "replace")
+        low = text.lower()
+        if self.known and text.isprintable() and (low.isascii() or ord(max(low)) < LATIN) and not self.special(text):
+            known = self.pieces
+            ids = b"".join([known.get(p) or self._piece(p) for p in self.split(low)])
+        else:
+            ids = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        if len(self) < CACHE:
+            self[chunk] = ids
+        return ids
 
     def encode(self, texts: list[bytes], end: int) -> list[bytes]:
-        words = [t.split() for t in texts]
-        new = list({w for ws in words for w in ws if w not in self})
-        made: dict[bytes, bytes] = {}
-        for at in range(0, len(new), JOINED):
-            made |= self._joined(new[at : at + JOINED])
-        if len(self) < CACHE:
-            self.update(made)
-            made = {}
-        tail = end.to_bytes(4, "little")
-        if made:
-            return [b"".join([self.get(w) or made.get(w, b"") for w in ws]) + tail for ws in words]
-        return [b"".join(map(self.__getitem__, ws)) + tail for ws in words]
+        tail, ids = end.to_bytes(4, "little"), self.__getitem__
+        return [b"".join(map(ids, t.split())) + tail for t in texts]
 
 
 @lru_cache(1)
