@@ -6,7 +6,9 @@ from pyspark.sql import functions as F
 
 from treepaths import workloads
 from treepaths.lang import parse
+from treepaths.functions import udf
 from treepaths.operators import relational as ops
+from treepaths.operators import trees
 from treepaths.plans import interval, local
 from treepaths.plans.interval import Schedule
 from treepaths.sources import store
@@ -74,7 +76,7 @@ def queries() -> dict:
                 out[f"b_{key}_structural"] = lambda s, d, w=w: local.structural(store.pages(s, d).nodes, w.query).select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"))
                 if all(s.axis in ("child", "descendant") for s in parse(w.query)):
                     out[f"b_{key}_forward"] = lambda s, d, w=w: local.evaluate_pages(_pages(s, d), w.query, "forward")
-    return out | _measures() | ops.queries() | windows.queries()
+    return out | _measures() | ops.queries() | trees.queries() | udf.queries() | windows.queries()
 
 
 def oracle_sql() -> dict[str, str]:
@@ -87,4 +89,4 @@ def oracle_sql() -> dict[str, str]:
                     sql = sql.replace("select v.page_id, v.pre::bigint as pre, v.name from n v", "select v.page_id, v.pre::bigint as pre from n v")
                 out[key] = sql
                 break
-    return out | MEASURE_SQL | ops.oracle_sql() | windows.oracle_sql()
+    return out | MEASURE_SQL | ops.oracle_sql() | trees.oracle_sql() | udf.oracle_sql() | windows.oracle_sql()
