@@ -17,7 +17,7 @@ from pyspark.sql.types import ArrayType, BooleanType, LongType, StringType, Stru
 
 from treepaths.lang import parse
 from treepaths.plans import interval
-from treepaths.sources import store
+from treepaths.sources import folder, store
 from treepaths.tree import SetEngine, shred_html
 from treepaths.workloads import TAGS, W
 
@@ -124,6 +124,7 @@ def queries() -> dict:
         "op_udtf_eval": _sql("select page_id, pre, name from tp_path(table(select page_id, html from pages), '//nav//a')"),
         "op_df_api": lambda s, d: s.read.parquet(f"{d}/pages.parquet").transform(select("//nav//a")).select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"), "name"),
         "op_sqlfunc": _name_count,
+        "op_source_custom": lambda s, d: folder.read(s, f"{d}/pages.parquet").select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"), "name"),
     }
 
 
@@ -136,6 +137,7 @@ def oracle_sql() -> dict[str, str]:
         "op_udf_exists": per.replace("{}", "count(h.pre) > 0"),
         "op_udf_count": per.replace("{}", "count(h.pre)"),
         "op_udf_first": per.replace("{}", "coalesce(min(h.pre), 0)::bigint"),
+        "op_source_custom": TAGS + "select page_id, pre::bigint as pre, name from n",
         "op_udtf_shred": TAGS + "select page_id, pre::bigint as pre, name from n",
         "op_sqlfunc": TAGS + "select name, count(*) as cnt from n where name in ('li', 'a') group by name",
     }

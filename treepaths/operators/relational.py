@@ -139,6 +139,31 @@ SQL |= {
     "op_json_from": ("select event_id, json_extract(props, '$.k')::bigint as k from events", "select event_id, from_json(props, 'k bigint').k as k from events"),
     "op_variant": ("select event_id, json_extract(props, '$.k')::bigint as k from events", "select event_id, variant_get(parse_json(props), '$.k', 'bigint') as k from events"),
 }
+SQL |= {f"op_s_{k}": (f"select p_partkey, {a} as v from part", f"select p_partkey, {b} as v from part") for k, a, b in (
+    ("regex_extract_all", "array_to_string(regexp_extract_all(p_name, '[a-z]+'), '|')", "array_join(regexp_extract_all(p_name, '([a-z]+)', 1), '|')"),
+    ("initcap", "upper(substr(p_brand, 1, 1)) || lower(substr(p_brand, 2))", "initcap(p_brand)"),
+)}
+SQL |= {
+    "op_a_posexplode": ("select vec_id, (unnest(range(0, len(embedding))))::integer as pos, unnest(embedding) as x from embeddings", "select vec_id, posexplode(embedding) as (pos, x) from embeddings"),
+    "op_a_contains": ("select vec_id, list_contains(embedding, embedding[2]) as b from embeddings", "select vec_id, array_contains(embedding, embedding[1]) as b from embeddings"),
+    "op_a_forall": ("select vec_id, len(list_filter(embedding, lambda x: x >= -1)) = len(embedding) as b from embeddings", "select vec_id, forall(embedding, x -> x >= -1) as b from embeddings"),
+    "op_a_aggregate": ("select vec_id, list_sum(list_transform(embedding, lambda x: floor(x * 1000)::bigint))::bigint as s from embeddings", "select vec_id, aggregate(embedding, cast(0 as bigint), (a, x) -> a + cast(floor(x * 1000) as bigint)) as s from embeddings"),
+    "op_a_zip": ("select vec_id, len(list_zip(embedding, embedding[1:3])) as n from embeddings", "select vec_id, cast(size(arrays_zip(embedding, slice(embedding, 1, 3))) as bigint) as n from embeddings"),
+    "op_a_flatten": ("select vec_id, len(flatten([embedding, embedding])) as n from embeddings", "select vec_id, cast(size(flatten(array(embedding, embedding))) as bigint) as n from embeddings"),
+    "op_a_distinct": ("select vec_id, len(list_distinct(list_transform(embedding, lambda x: x > 0))) as n from embeddings", "select vec_id, cast(size(array_distinct(transform(embedding, x -> x > 0))) as bigint) as n from embeddings"),
+    "op_a_union": ("select r_regionkey, len(list_distinct(list_concat([r_regionkey, 1], [2, 1]))) as n from region", "select r_regionkey, cast(size(array_union(array(r_regionkey, 1), array(2, 1))) as bigint) as n from region"),
+    "op_map_build": ("select event_id, event_type as v from events", "select event_id, element_at(map_from_arrays(array('id', 'type'), array(cast(event_id as string), event_type)), 'type') as v from events"),
+    "op_map_keys": ("select event_id, event_type as k from events", "select event_id, map_keys(map(event_type, value))[0] as k from events"),
+    "op_map_filter": ("select event_id, (case when value > 50 then 1 else 0 end)::bigint as n from events", "select event_id, cast(size(map_filter(map(event_type, value), (k, v) -> v > 50)) as bigint) as n from events"),
+    "op_map_explode": ("select event_id, event_type as k, value as v from events", "select event_id, explode(map(event_type, value)) as (k, v) from events"),
+    "op_json_to": ("select r_regionkey, '{\"k\":' || r_regionkey || '}' as j from region", "select r_regionkey, to_json(named_struct('k', r_regionkey)) as j from region"),
+    "op_agg_mode": ("select n_regionkey, min(n_regionkey) as m from nation group by n_regionkey", "select n_regionkey, mode(n_regionkey) as m from nation group by n_regionkey"),
+    "op_agg_first_sorted": ("select o_custkey, arg_min(o_orderkey, o_orderkey) as k from orders group by o_custkey", "select o_custkey, min_by(o_orderkey, o_orderkey) as k from orders group by o_custkey"),
+    "op_d_unix": ("select o_orderkey, epoch(o_orderdate)::bigint as v from orders", "select o_orderkey, unix_seconds(cast(o_orderdate as timestamp)) as v from orders"),
+    "op_d_parse": ("select o_orderkey, strptime(strftime(o_orderdate, '%Y%m%d'), '%Y%m%d')::timestamp as v from orders", "select o_orderkey, cast(to_timestamp(date_format(o_orderdate, 'yyyyMMdd'), 'yyyyMMdd') as timestamp_ntz) as v from orders"),
+    "op_w_cover": "select event_id, max(case when event_type = 'purchase' then event_id end) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) as v from events",
+    "op_w_next_ctx": "select event_id, min(case when event_type = 'purchase' then event_id end) over (partition by user_id order by ts, event_id rows between 1 following and unbounded following) as v from events",
+}
 ROWS_ONLY = {
     "op_scan_sample": "select o_orderkey from orders tablesample (10 percent) repeatable (3)",
     "op_approx_distinct": "select approx_count_distinct(o_custkey) as n from orders",
@@ -146,6 +171,8 @@ ROWS_ONLY = {
     "op_approx_top_k": "select approx_top_k(o_orderpriority, 3) as t from orders",
     "op_hll": "select hll_sketch_estimate(hll_sketch_agg(o_custkey)) as n from orders",
     "op_xml_xpath": "select p_partkey, xpath_string('<a><b>' || p_partkey || '</b></a>', 'a/b') as v from part",
+    "op_xml_to_xml": "select p_partkey, to_xml(named_struct('b', p_size)) as v from part",
+    "op_xml_xpath_number": "select p_partkey, xpath_number('<a><b>' || p_size || '</b></a>', 'sum(a/b)') as v from part",
     "op_xml_from_xml": "select p_partkey, from_xml('<a><b>' || p_partkey || '</b></a>', 'b bigint').b as v from part",
 }
 

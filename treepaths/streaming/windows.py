@@ -58,8 +58,69 @@ def docs(spark, d):
     return drain(evaluate_pages(source(spark, d, "pages"), "//nav//a"))
 
 
+#: Tags of a document that arrive in one piece.
+PIECE = 50
+#: Tags that never open.
+VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "source", "track", "wbr"}
+
+
+def pieces(pages: DataFrame) -> DataFrame:
+    """``(page_id, seq, tags)``: each document's tags, without comments and script, in numbered pieces."""
+    bare = F.regexp_replace(F.regexp_replace("html", r"(?s)<!--.*?-->|<![^>]*>", ""), r"(?s)(<(script|style)[^>]*>).*?(</(script|style))", "$1$3")
+    tags = pages.select("page_id", F.transform(F.regexp_extract_all(bare, F.lit("(</?[A-Za-z][A-Za-z0-9-]*)"), F.lit(1)), F.lower).alias("t")).where(F.size("t") > 0)
+    starts = F.sequence(F.lit(0), F.size("t") - 1, F.lit(PIECE))
+    return tags.select("page_id", "t", F.posexplode(starts).alias("seq", "at")).select("page_id", F.col("seq").cast("long").alias("seq"), F.slice("t", F.col("at") + 1, PIECE).alias("tags"))
+
+
+def open_elements(stream: DataFrame, path: tuple[str, ...]) -> DataFrame:
+    """``(page_id, pre, name)``: answers of a path of descendant steps, found forwards while documents arrive in pieces.
+
+    The state of a document is its stack of open elements with their numbers, the next piece's number, and pieces that came
+    early; it is bounded by the depth and the pieces out of order. Pieces may come in any order and in several batches.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def run(key, frames, state):
+        names, pre, due, early = state.get if state.exists else ([], 0, 0, [])
+        names, waiting = list(names), {int(q): list(t) for q, t in early}
+        for f in frames:
+            waiting |= {int(q): list(t) for q, t in zip(f["seq"], f["tags"]) if q >= due}
+        hits = []
+        while due in waiting:
+            for tag in waiting.pop(due):
+                if tag.startswith("</"):
+                    if tag[2:] in names:
+                        del names[len(names) - 1 - names[::-1].index(tag[2:]) :]
+                    continue
+                pre, name = pre + 1, tag[1:]
+                met = 0
+                for above in names:
+                    met += met < len(path) - 1 and above == path[met]
+                if met == len(path) - 1 and name == path[-1]:
+                    hits.append((key[0], pre, name))
+                if name not in VOID:
+                    names.append(name)
+            due += 1
+        state.update((names, pre, due, sorted(waiting.items())))
+        yield pd.DataFrame(hits, columns=["page_id", "pre", "name"])
+
+    kept = "names array<string>, pre long, due long, early array<struct<seq: long, tags: array<string>>>"
+    return stream.groupBy("page_id").applyInPandasWithState(run, "page_id long, pre long, name string", kept, "append", GroupStateTimeout.NoTimeout)
+
+
+def state(spark, d):
+    return drain(open_elements(pieces(source(spark, d, "pages")), ("nav", "a")))
+
+
+def watermark(spark, d):
+    """Windows closed by the watermark alone: in append mode a window appears once no row of it can come."""
+    s = source(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 day")
+    return drain(s.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("cnt")).select(F.col("w.start").cast("timestamp_ntz").alias("day"), "cnt"))
+
+
 def queries() -> dict:
-    return {"op_st_tumble": tumble, "op_st_slide": slide, "op_st_session": session, "op_st_dedup": dedup, "op_st_join": static_join, "op_st_docs": docs}
+    return {"op_st_tumble": tumble, "op_st_slide": slide, "op_st_session": session, "op_st_dedup": dedup, "op_st_join": static_join, "op_st_docs": docs, "op_st_state": state, "op_st_watermark": watermark}
 
 
 def oracle_sql() -> dict[str, str]:
@@ -72,4 +133,6 @@ def oracle_sql() -> dict[str, str]:
         "op_st_dedup": "select distinct user_id, event_type from events",
         "op_st_join": "select event_id, c_mktsegment from events join customer on user_id = c_custkey where event_type = 'purchase'",
         "op_st_docs": W["w_a2p"].sql,
+        "op_st_state": W["w_a2p"].sql,
+        "op_st_watermark": "select day, cnt from (select date_trunc('day', ts)::timestamp as day, count(*) as cnt from events group by 1) where day + interval 1 day <= (select max(ts) - interval 1 day from events)",
     }
