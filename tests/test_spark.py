@@ -1,5 +1,8 @@
 """The Spark engine against the local one, schedules, plans and the driver contract."""
 
+import os
+import sys
+
 import duckdb
 import pytest
 from pyspark.sql import Row
@@ -11,6 +14,7 @@ from treepaths.plans.interval import IllegalSchedule, Schedule
 from treepaths.sources import store
 
 SF = "/root/testdata/sf0.001"
+ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 PAGES = [Row(page_id=1, html="<a><b><a><c>1</c></a><b></b></b><c>x</c></a>"), Row(page_id=2, html=None), Row(page_id=3, html=""), Row(page_id=4, html="<b><c>1</c><a></a><a><b></b></a></b>")]
 
 
@@ -51,3 +55,49 @@ def test_against_sql(spark, key):
     order = sorted(got.columns)
     assert order == sorted(want.columns)
     assert sorted(map(str, (tuple(r[c] for c in order) for r in got.collect()))) == sorted(map(str, want.select(", ".join(order)).fetchall()))
+
+
+def test_contract_without_session():
+    """The driver may ask for the queries before it starts a session."""
+    import subprocess
+
+    code = "import __spark_entry__ as e; assert set(e.oracle_sql()) <= set(e.queries())"
+    subprocess.run([sys.executable, "-c", code], cwd=ROOT, check=True)
+
+
+def test_pieces_in_any_order(spark):
+    """The stream over documents in pieces keeps early pieces and answers as the whole document does."""
+    from treepaths.plans.local import evaluate_pages
+    from treepaths.streaming import windows
+
+    html = "<html><nav><ul>" + "<li><a>x</a><br></li>" * 60 + "</ul></nav><a>y</a></html>"
+    pages = spark.createDataFrame([(1, html), (2, "<nav><a></nav><a>"), (3, ""), (4, None)], "page_id long, html string")
+    want = sorted(map(tuple, evaluate_pages(pages, "//nav//a").collect()))
+    parts = windows.pieces(pages).collect()
+    assert len(parts) > 4
+    path = windows.shared_path(spark, "pieces")
+    rows = sorted(parts, key=lambda r: -r.seq)
+    for r in rows:
+        spark.createDataFrame([r], "page_id long, seq long, tags array<string>").write.mode("append").parquet(path)
+    stream = spark.readStream.schema("page_id long, seq long, tags array<string>").option("maxFilesPerTrigger", 1).parquet(path)
+    got = sorted(map(tuple, windows.drain(windows.open_elements(stream, ("nav", "a"))).collect()))
+    assert got == want and len(want) == 61
+
+
+def test_source_reads_row_groups(spark):
+    from treepaths.sources import folder, store
+
+    pages = spark.createDataFrame([(1, "<p><b>x</b></p>"), (2, None), (3, "")], "page_id long, html string")
+    path = store.shared_path(spark, "html")
+    pages.write.parquet(path)
+    got = folder.read(spark, path)
+    assert sorted(map(tuple, got.select("doc_id", "node_id", "name").collect())) == [(1, 1, "p"), (1, 2, "b")]
+
+
+def test_functions_on_odd_rows(spark):
+    from treepaths.functions import udf
+
+    udf.register(spark)
+    spark.createDataFrame([(1, "<a></a>"), (2, None), (3, "")], "page_id long, html string").createOrReplaceTempView("odd")
+    got = spark.sql("select page_id, tp_count(html, '//a'), tp_exists(html, '//a'), tp_first(html, '//a'), size(tp_eval(html, '//a')) from odd").collect()
+    assert sorted(map(tuple, got)) == [(1, 1, True, 1, 1), (2, 0, False, None, 0), (3, 0, False, None, 0)]

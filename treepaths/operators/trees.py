@@ -17,13 +17,13 @@ from treepaths.tree import Succinct, shred_html
 from treepaths.workloads import TAGS
 
 AXES = "self child parent descendant ancestor descendant-or-self ancestor-or-self following-sibling preceding-sibling following preceding".split()
-SIBLINGS = Window.partitionBy("doc_id", "parent").orderBy("node_id")
 
 
 def links(nodes: DataFrame) -> DataFrame:
     """``(doc_id, node_id, fc, ns, ps, fp)``: first child, next and previous sibling, and the parent of a first child (0: the document)."""
     own = nodes.select("doc_id", "node_id", F.coalesce("parent_id", F.lit(0)).alias("parent"))
-    beside = own.withColumns({"ns": F.lead("node_id").over(SIBLINGS), "ps": F.lag("node_id").over(SIBLINGS)})
+    siblings = Window.partitionBy("doc_id", "parent").orderBy("node_id")
+    beside = own.withColumns({"ns": F.lead("node_id").over(siblings), "ps": F.lag("node_id").over(siblings)})
     first = own.groupBy("doc_id", "parent").agg(F.min("node_id").alias("fc")).withColumnRenamed("parent", "node_id")
     return beside.join(first, ["doc_id", "node_id"], "left").select("doc_id", "node_id", "fc", "ns", "ps", F.when(F.col("ps").isNull(), F.col("parent")).alias("fp"))
 

@@ -151,12 +151,12 @@ class Engine:
             return Nodes(_semi(hosts.df, good, "left_anti"), hosts.spine, hosts.frags)
         last = len(p.path) - 1
         sets = [self.nodes(s.test, p.const if i == last else None) for i, s in enumerate(p.path)]
-        if mode == "after":
+        if mode == "after" and last:  # a single step needs no way forth: its one semi-join is the way back
             now = hosts
             for i, s in enumerate(p.path):
                 now = sets[i] = self.gate(self.move(now, s.axis, sets[i], "down"), s, mode)
         else:
-            sets = [self.gate(x, s, mode) if i == last else x for i, (x, s) in enumerate(zip(sets, p.path))]
+            sets[last] = self.gate(sets[last], p.path[last], mode)
         now = sets[last]
         for i in range(last, -1, -1):
             above = sets[i - 1] if i else hosts

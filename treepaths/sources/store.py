@@ -46,8 +46,9 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
 class NodeStore:
     """What an evaluator needs: nodes by name, all nodes, and counts by name."""
 
-    def __init__(self, spark: SparkSession, branches: list[tuple[str, Callable[[], DataFrame]]], spine: dict[str, int] | None = None, counts: dict[str, Callable[[], int]] | None = None):
+    def __init__(self, spark: SparkSession, branches: list[tuple[str, Callable[[], DataFrame]]], spine: dict[str, int] | None = None, origin: dict[str, str] | None = None, sf_dir: str = ""):
         self.spark, self.branches, self.spine = spark, branches, spine or {}
+        self._origin, self._folder = origin or {}, sf_dir
         self._counts: dict[str, int] = {}
 
     def names(self) -> list[str]:
@@ -72,7 +73,10 @@ class NodeStore:
         return any(n in self.spine for n in names), any(n not in self.spine for n in names)
 
     def count(self, test: str) -> int:
-        """Number of nodes that pass a name test (column pruning leaves a count from file footers for most)."""
+        """Rarity of a name test: the rows of the table behind a name, from file footers and kept for the session, where one
+        table holds all its nodes (rows without a parent row count too, so this is an upper bound); else the nodes themselves."""
+        if (table := self._origin.get(test)) is not None:
+            return rows_of(self.spark, self._folder, table)
         if test not in self._counts:
             self._counts[test] = self.by_name(test).count()
         return self._counts[test]
@@ -81,6 +85,16 @@ class NodeStore:
         return self._union([make() for _, make in self.branches]).groupBy("name").agg(F.count("*").alias("cnt"))
 
 
+_rows: dict[tuple[str, str, str], int] = {}
+
+
+def rows_of(spark: SparkSession, sf_dir: str, table: str) -> int:
+    key = (spark.sparkContext.applicationId, sf_dir, table)
+    if key not in _rows:
+        _rows[key] = _table(spark, sf_dir, table).count()
+    return _rows[key]
+
+
 class TagStore(NodeStore):
     """One table of nodes of many documents, such as shredded pages."""
 
@@ -123,6 +137,14 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Names whose nodes are the rows of one table.
+STAR_NAMES = {
+    "region": "region", "nation": "nation", "customer": "customer c_name c_acctbal c_mktsegment", "orders": "order o_orderstatus o_orderpriority o_totalprice o_orderdate",
+    "lineitem": "lineitem l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate", "supplier": "supplier s_name s_acctbal", "part": "part p_name p_brand p_type p_size p_retailprice",
+}
+CORPUS_NAMES = {"document": "documents", "lang": "documents", "source": "documents", "n_chars": "documents", "label": "labels", "quality": "labels", "toxic": "labels"}
+
+
 def star(spark: SparkSession, sf_dir: str) -> NodeStore:
     """site/regions/region/nation/customer/order/lineitem, site/suppliers/supplier, site/parts/part."""
     t = lambda n: _table(spark, sf_dir, n)
@@ -167,7 +189,8 @@ def star(spark: SparkSession, sf_dir: str) -> NodeStore:
         ids = {"sp": where, "frag": F.col(key), "node_id": 0, "end_id": last, "psp": where, "pfrag": -1, "parent_id": 0}
         branches.append((table, lambda table=table, ids=ids, key=key: node(t(table), table, 3, ids, [F.col(key)])))
         branches += [leaf(t(table), c, i, 4, ids, [F.col(key)], k) for i, (c, k) in enumerate(columns, 1)]
-    return NodeStore(spark, branches, depth)
+    origin = {n: t for t, ns in STAR_NAMES.items() for n in ns.split()}
+    return NodeStore(spark, branches, depth, origin, sf_dir)
 
 
 def _spine(spark: SparkSession, *names: str) -> list:
@@ -195,7 +218,7 @@ def corpus(spark: SparkSession, sf_dir: str) -> NodeStore:
     ids = {"sp": 1, "frag": F.col("doc_id"), "node_id": 0, "end_id": 63, "psp": 1, "pfrag": -1, "parent_id": 0}
     keys = [F.col("doc_id")]
     label = ids | {"node_id": 4, "end_id": 6, "pfrag": F.col("doc_id")}
-    return NodeStore(spark, [*_spine(spark, "site", "corpus"), ("document", lambda: node(docs, "document", 3, ids, keys)), *[leaf(docs, c, i, 4, ids, keys, k) for i, (c, k) in enumerate((("lang", "text"), ("source", "text"), ("n_chars", "num")), 1)], ("label", lambda: node(labels, "label", 4, label, keys)), leaf(labels, "quality", 1, 5, label, keys, "num"), leaf(labels, "toxic", 2, 5, label, keys, "num")], {"site": 1, "corpus": 2})
+    return NodeStore(spark, [*_spine(spark, "site", "corpus"), ("document", lambda: node(docs, "document", 3, ids, keys)), *[leaf(docs, c, i, 4, ids, keys, k) for i, (c, k) in enumerate((("lang", "text"), ("source", "text"), ("n_chars", "num")), 1)], ("label", lambda: node(labels, "label", 4, label, keys)), leaf(labels, "quality", 1, 5, label, keys, "num"), leaf(labels, "toxic", 2, 5, label, keys, "num")], {"site": 1, "corpus": 2}, CORPUS_NAMES, sf_dir)
 
 
 def conversations(spark: SparkSession, sf_dir: str) -> NodeStore:
