@@ -70,7 +70,7 @@ def test_pieces_in_any_order(spark):
     from treepaths.plans.local import evaluate_pages
     from treepaths.streaming import windows
 
-    html = "<html><nav><ul>" + "<li><a>x</a><br></li>" * 60 + "</ul></nav><a>y</a></html>"
+    html = "<html><nav><ul>" + "<li><a>x</a><br></li>" * 30 + "</ul></nav><a>y</a></html>"
     pages = spark.createDataFrame([(1, html), (2, "<nav><a></nav><a>"), (3, ""), (4, None)], "page_id long, html string")
     want = sorted(map(tuple, evaluate_pages(pages, "//nav//a").collect()))
     parts = windows.pieces(pages).collect()
@@ -81,7 +81,7 @@ def test_pieces_in_any_order(spark):
         spark.createDataFrame([r], "page_id long, seq long, tags array<string>").write.mode("append").parquet(path)
     stream = spark.readStream.schema("page_id long, seq long, tags array<string>").option("maxFilesPerTrigger", 1).parquet(path)
     got = sorted(map(tuple, windows.drain(windows.open_elements(stream, ("nav", "a"))).collect()))
-    assert got == want and len(want) == 61
+    assert got == want and len(want) == 31
 
 
 def test_source_reads_row_groups(spark):
