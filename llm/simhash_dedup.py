@@ -18,8 +18,8 @@ SEED = 42
 HALF = 32
 #: Least hashes that a sketch keeps (16 bits each), and the bands that bring likenesses of 0.8 together: 1 - (1 - 0.8**5)**24 is over 0.9999.
 SKETCH, BANDS, BAND_ROWS = 128, 24, 5
-#: Estimated likeness at which texts are near-duplicates. The estimate's deviation is 0.035 at 0.8, so true 0.8 is found in 93 of 100 pairs.
-LIKENESS = 0.75
+#: Likeness of two texts' sets of shingle hashes at which they are near-duplicates. Sketches only bring candidates together; sets decide.
+LIKENESS = 0.8
 
 
 def shingle_hashes(text: bytes, shingle: int) -> np.ndarray:
@@ -88,29 +88,63 @@ def sketches(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col
     return pick(docs, doc_id=id_col, text=text_col).mapInArrow(run, "doc_id long, fp long, sketch binary")
 
 
-def alike(nodes: DataFrame, likeness: float) -> DataFrame:
-    """``nodes(node, sketch)`` to ``(a, b)`` whose sketches agree in at least the share ``likeness``.
+def shingle_sets(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``(doc_id, fp, hashes)`` for every row, the hashes being the distinct ones of its shingles, in order."""
 
-    Nodes that agree on a whole band are candidates. Each meets the least and the largest node of the band's bucket, so
-    rows stay in proportion to the nodes; buckets differ from band to band, and components join what shares a hub.
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches):
+            raw = [shingle_hashes(t, shingle) for t in as_bytes(part.column("text"))]
+            sets = [np.unique(r.view(">u8").ravel().astype("<u8")).tobytes() for r in raw]
+            yield pa.RecordBatch.from_arrays([part.column("doc_id").cast(pa.int64()), pa.array(map(_fold, raw), pa.int64()), pa.array(sets, pa.binary())], ["doc_id", "fp", "hashes"])
+
+    return pick(docs, doc_id=id_col, text=text_col).mapInArrow(run, "doc_id long, fp long, hashes binary")
+
+
+def candidates(nodes: DataFrame) -> DataFrame:
+    """``nodes(node, sketch)`` to ``(a, b)`` whose sketches agree on a whole band.
+
+    Each meets the least and the largest node of the band's bucket, so rows stay in proportion to the nodes; buckets
+    differ from band to band, and components join what shares a hub.
     """
     width = 2 * BAND_ROWS
     keys = F.array(*[F.xxhash64(F.lit(i), F.substring("sketch", 1 + i * width, width)) for i in range(BANDS)])
     bands = nodes.where("sketch is not null").select("node", F.explode(keys).alias("key"))
     hubs = bands.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
     met = bands.join(hubs, "key").select("node", F.explode(F.array("low", "high")).alias("hub")).where("node <> hub")
-    pairs = met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
-    held = nodes.select("node", "sketch")
+    return met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
+
+
+def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
+    """The ``pairs(a, b)`` whose sets in ``held(node, hashes)`` share at least ``likeness`` of their union."""
     both = pairs.join(held.toDF("a", "sa"), "a").join(held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in slices(batches, 4096):
-            one, two = [np.frombuffer(b"".join(part.column(c).to_pylist()), "<u2").reshape(-1, SKETCH) for c in ("sa", "sb")]
-            yield part.select(["a", "b"]).filter(pa.array((one == two).mean(axis=1) >= likeness))
+        for part in slices(batches):
+            keep = []
+            for x, y in zip(part.column("sa"), part.column("sb")):
+                one, two = np.frombuffer(x.as_buffer(), "<u8"), np.frombuffer(y.as_buffer(), "<u8")
+                least, most = sorted((len(one), len(two)))
+                same = len(np.intersect1d(one, two, assume_unique=True)) if least >= likeness * most else 0
+                keep.append(same >= likeness * (least + most - same))
+            yield part.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.mapInArrow(run, "a long, b long")
 
 
+def alike(nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``(a, b)`` of ``nodes(node, fp, sketch)`` that are candidates and whose texts' shingle sets are exactly so alike, written."""
+    pairs = materialise(candidates(nodes), "candidates")
+    ends = nodes.join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp")
+    ends = materialise(ends, "candidate-nodes")
+    texts = docs.join(ends.select(F.col("node").alias("__node")), docs[id_col] == F.col("__node"), "left_semi")
+    held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node").join(ends, ["node", "fp"], "left_semi")
+    held = materialise(held.dropDuplicates(["node"]).select("node", "hashes"), "shingle-sets")
+    out = materialise(verified(pairs, held, likeness), "alike")
+    for table in (pairs, ends, held):
+        remove(table)
+    return out
+
+
 def ball(radius: int) -> list[int]:
     """Masks that change up to ``radius`` bits, as signed longs.
 
@@ -164,21 +198,22 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", t
     """``(doc_id, fp, component_id)`` per row of ``docs``.
 
     Fingerprints within 3 bits link; ``component_id`` is the least doc_id reachable. With ``likeness``, texts whose
-    shingle sets are estimated at least so alike link as well: three bits of a fingerprint hold only the closest copies.
+    shingle sets are at least so alike link as well: three bits of a fingerprint hold only the closest copies.
     Equal texts share a fingerprint and so a component; rows with a null id join no others and take the component of
     their fingerprint, if it has one. Repeated rows come back as often as they came. Empty tables give empty results.
     """
     fps = materialise(fingerprints(docs, shingle, id_col, text_col) if likeness is None else sketches(docs, shingle, id_col, text_col), "fingerprints")
     nodes = materialise(fps.where("doc_id is not null").groupBy("fp").agg(F.min("doc_id").alias("node")), "nodes")
     linked = links(nodes.select("node", "fp"))
-    extra = None
+    extra = []
     if likeness is not None:
-        extra = materialise(nodes.select("node").join(fps.select(F.col("doc_id").alias("node"), "sketch"), "node").dropDuplicates(["node"]), "sketches")
-        linked = linked.union(alike(extra, likeness))
+        extra = materialise(nodes.join(fps.select(F.col("doc_id").alias("node"), "fp", "sketch"), ["node", "fp"]).dropDuplicates(["node", "fp"]), "sketches")
+        extra = [extra, alike(extra, docs, likeness, shingle, id_col, text_col)]
+        linked = linked.union(extra[1])
     labels = components(linked, "simhash")
     whole = nodes.join(labels, "node", "left").select("fp", F.coalesce("label", "node").alias("component_id"))
     whole = materialise(whole, "classes")
-    for table in (labels, nodes, *[extra] * (extra is not None)):
+    for table in (labels, nodes, *extra):
         remove(table)
     return fps.join(whole, "fp", "left").select("doc_id", "fp", "component_id")
 

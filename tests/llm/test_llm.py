@@ -95,6 +95,25 @@ def test_near_copies_of_likeness_are_dropped(spark):
     assert {r.doc_id for r in simhash_dedup.keep_one(frame).collect()} == {i for i in got if got[i] == i}
 
 
+def test_exact_likeness_decides(spark):
+    """Pairs on both sides of 0.8, most of which an estimate from sketches cannot tell apart."""
+    rng, texts = random.Random(21), []
+    for _ in range(60):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(604)]
+        changed = base.copy()
+        for at in range(rng.choice([10, 12, 13, 14, 16, 18])):
+            changed[6 + at * 20] = "changed"
+        texts += [" ".join(base), " ".join(changed)]
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    like = [len(sets[i] & sets[i + 1]) / len(sets[i] | sets[i + 1]) for i in range(0, len(texts), 2)]
+    assert sum(0.7 < x < 0.8 for x in like) > 10 < sum(0.8 <= x < 0.85 for x in like)
+    frame = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in simhash_dedup.near_duplicates(frame, 5, likeness=0.8).collect()}
+    fps = [simhash_dedup.fingerprint(t.encode(), 5) for t in texts]
+    near = [((fps[i] ^ fps[i + 1]) & (1 << 64) - 1).bit_count() <= 3 for i in range(0, len(texts), 2)]
+    assert [got[2 * i + 1] == 2 * i for i in range(60)] == [x >= 0.8 or n for x, n in zip(like, near)]
+
+
 def test_packing(docs, empty):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     from tokenizers import Tokenizer
