@@ -13,6 +13,8 @@ OTHER = "(other)"
 SOURCES = {f"src{i}": 1.0 for i in range(20)} | {OTHER: 1.0}
 LANGUAGES = {"en": 55.0, "de": 15.0, "fr": 15.0, "es": 13.0, OTHER: 2.0}
 TOPICS = {"prose": 80.0, "table": 8.0, "symbols": 4.0, "shouting": 4.0, "brief": 4.0}
+#: Share of upper case among all letters of a whole text from which it counts as shouting.
+SHOUTING = 0.9
 FRACTION, ROUNDS, TOLERANCE, SEED = 0.4, 500, 1e-9, 11
 
 
@@ -20,7 +22,10 @@ def topic(text: Column) -> Column:
     """The register that a text's form shows; null text is brief."""
     n = F.greatest(F.length(text), F.lit(1))
     share = lambda p: F.regexp_count(text, F.lit(p)) / n
-    return F.when(F.coalesce(F.length(text), F.lit(0)) < 200, "brief").when(share(r"\|") > 0.02, "table").when(share(r"[#*$%&<>]") > 0.05, "symbols").when(F.upper(F.substr(text, F.lit(1), F.lit(400))) == F.substr(text, F.lit(1), F.lit(400)), "shouting").otherwise("prose")
+    capitals = F.regexp_count(text, F.lit(r"\p{Lu}"))
+    letters = F.length(F.regexp_replace(text, r"\P{L}+", ""))
+    shouting = (capitals > 0) & (capitals >= SHOUTING * letters)
+    return F.when(F.coalesce(F.length(text), F.lit(0)) < 200, "brief").when(share(r"\|") > 0.02, "table").when(share(r"[#*$%&<>]") > 0.05, "symbols").when(shouting, "shouting").otherwise("prose")
 
 
 def rake(tokens: np.ndarray, targets: list[np.ndarray], fraction: float, rounds: int = ROUNDS, tolerance: float = TOLERANCE) -> np.ndarray:

@@ -280,6 +280,14 @@ def test_mixing(docs, empty):
     assert mixing.sample(docs).columns == docs.columns and mixing.sample(empty).count() == 0
 
 
+def test_topic_reads_whole_texts(spark):
+    loud, calm = "ÜBER ALL THE LOUD WORDS. " * 40, "and then all goes on calmly. " * 40
+    texts = {"shouting": [loud, "a quiet word " + loud, loud + "one more"], "prose": [loud[:450] + calm, calm + loud, calm, "12 34. " * 50, "漢字" * 150], "brief": ["LOUD", None]}
+    for topic, rows in texts.items():
+        frame = spark.createDataFrame([(t,) for t in rows], "text string")
+        assert [r[0] for r in frame.select(mixing.topic(frame.text)).collect()] == [topic] * len(rows)
+
+
 def test_pipeline_on_odd_rows(spark, docs, empty, tmp_path):
     import corpus_pipeline
 
