@@ -14,19 +14,19 @@ from llm.common import as_bytes, pick, slices
 
 #: Fixed value: how the word vocabulary's tokenizer cuts text into words.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-#: The sign that stands for the end of a word; no byte has this number.
+#: Added to the last byte of a word and of the pieces that end one, so that a piece takes the end only together with that byte.
 END = 256
 #: Distinct words whose counts a worker keeps; later ones are counted anew each time.
 CACHE = 800_000
 
 
 class Automaton:
-    """Trie of pieces (byte strings, with or without END) whose failure links carry popped-token counts.
+    """Trie of pieces (byte strings, their last byte with or without END) whose failure links carry popped-token counts.
 
     ``fail[s]`` is where matching goes on when state ``s`` cannot be extended: the state of what is left of its string
     after the greedy pieces that are certain by then, ``popped[s]`` in number, are taken off; -1 if there is none. Every
-    symbol of a word moves or pops, so a word takes time linear in its length. A vocabulary without all single bytes
-    leaves some words without pieces; these count as one unknown token.
+    symbol of a word moves or pops, so a word takes time linear in its length. A vocabulary without all single bytes,
+    open and closed, leaves some words without pieces; these count as one unknown token.
     """
 
     def __init__(self, pieces: Iterable[tuple[int, ...]]):
@@ -80,13 +80,19 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
+def symbols(word: bytes | list[int]) -> tuple[int, ...]:
+    """The bytes of a word (or of a piece that ends one), the last of them closed."""
+    return (*word[:-1], word[-1] + END)
+
+
 def pieces_of(vocabulary: Iterable[str], end: str = "</w>") -> Iterator[tuple[int, ...]]:
     letters = byte_letters()
     for piece in vocabulary:
         closed = piece.endswith(end) and piece != end
         body = piece.removesuffix(end) if closed else piece
         if all(c in letters for c in body):
-            yield (*[letters[c] for c in body], *[END] * closed)
+            piece = [letters[c] for c in body]
+            yield symbols(piece) if closed else tuple(piece)
 
 
 @lru_cache(1)
@@ -103,7 +109,7 @@ class Counts(dict):
         self.automaton, self.cut = automaton, regex.compile(WORD_PATTERN)
 
     def __missing__(self, chunk: bytes) -> int:
-        n = sum(self.automaton.count((*w.encode(), END)) for w in self.cut.findall(chunk.decode("utf-8", "replace").lower()))
+        n = sum(self.automaton.count(symbols(w.encode())) for w in self.cut.findall(chunk.decode("utf-8", "replace").lower()))
         if len(self) < CACHE:
             self[chunk] = n
         return n

@@ -162,6 +162,26 @@ def test_token_counts(docs, empty):
     assert token_counts.token_counts(empty, path).count() == 0
 
 
+def test_words_end_in_closed_pieces():
+    """Longest pieces first, the last one closed; no word of a vocabulary with all bytes is unknown."""
+    import json
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    with open(path, encoding="utf-8") as f:
+        vocabulary = set(json.load(f)["model"]["vocab"])
+    written = {b: c for c, b in token_counts.byte_letters().items()}
+    assert all(c in vocabulary and c + "</w>" in vocabulary for c in written.values())
+    rng, count = random.Random(4), token_counts.counter(path)
+    words = ["thre", "ç", "ñ", "reti", "the", *["".join(rng.choice("aeinrstçñж") for _ in range(rng.randint(1, 12))) for _ in range(2000)]]
+    for word in words:
+        letters, at, n = [written[b] for b in word.encode()], 0, 0
+        while at < len(letters):
+            at = max(e for e in range(at + 1, len(letters) + 1) if "".join(letters[at:e]) + "</w>" * (e == len(letters)) in vocabulary)
+            n += 1
+        assert count[word.encode()] == n, word
+    assert (count["thre".encode()], count["ç".encode()]) == (2, 2)
+
+
 @pytest.mark.parametrize("seed", range(200))
 def test_automaton_is_greedy(seed):
     rng = random.Random(seed)
