@@ -10,7 +10,7 @@ from llm.common import materialise, remove
 # Patterns by kind, tried in this order at each place. A match may begin with a label, which stays.
 PATTERNS = {
     "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63})*\.[A-Za-z]{2,24}(?![A-Za-z0-9])",
-    "secret": r"(?<![A-Za-z0-9_])(?:AKIA|ASIA)[0-9A-Z]{16}(?![0-9A-Za-z])|(?<![A-Za-z0-9_])gh[pousr]_[A-Za-z0-9]{36,255}|(?<![A-Za-z0-9_])sk-[A-Za-z0-9_-]{20,200}|(?<![A-Za-z0-9])(?i:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key)[\"']?\s{0,2}[=:]\s{0,2}[\"']?[^\s\"',;]{6,200}",
+    "secret": r"(?<![A-Za-z0-9_])(?:AKIA|ASIA)[0-9A-Z]{16}(?![0-9A-Za-z])|(?<![A-Za-z0-9_])gh[pousr]_[A-Za-z0-9]{36,}+|(?<![A-Za-z0-9_])sk-[A-Za-z0-9_-]{20,}+|(?<![A-Za-z0-9])(?i:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key)[\"']?\s{0,2}[=:]\s{0,2}[\"']?[^\s\"',;]{6,}+",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
     "ip": r"(?<![\d.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?!\d|\.\d)",
     "card": r"(?<![\d+])[3-6]\d{3}(?:[ -]?\d{4}){2}[ -]?\d{1,7}(?!\d)",
@@ -113,7 +113,7 @@ def surrogate(kind: Column, norm: Column, gender: Column, attempt: Column, key:
     iban = F.concat(F.substr(norm, F.lit(1), F.lit(2)), F.substr(masked, F.lit(3), n))
     kept = r"^(AKIA|ASIA|gh[pousr]_|sk-)?(.*)$"
     secret = F.concat(F.regexp_extract(norm, kept, 1), _masked(F.regexp_extract(norm, kept, 2), stream))
-    secret = F.when(norm.rlike("^[0-9a-f]{8,}$"), F.substr(F.concat(stream, stream), F.lit(1), n)).otherwise(secret)
+    secret = F.when(norm.rlike("^[0-9a-f]{8,}$"), F.substr(F.repeat(stream, F.ceil(n / 256).cast("int")), F.lit(1), n)).otherwise(secret)
     return F.when(kind == "ip", octets).when(kind == "email", email).when(kind == "card", card).when(kind == "phone", phone).when(kind == "iban", iban).when(kind == "name", _name(norm, gender, stream, attempt)).when(kind == "secret", secret).otherwise(masked)
 
 

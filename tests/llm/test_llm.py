@@ -279,6 +279,18 @@ def test_pii(spark, empty):
     assert pii.replace_entities(empty, "k").count() == 0
 
 
+def test_long_secrets_are_replaced_whole(spark):
+    rng = random.Random(6)
+    made = lambda n, letters="abcdefghABCDEFGH0123456789": "".join(rng.choice(letters) for _ in range(n))
+    secrets = {"token=": made(450) + "." + made(450), "api_key: ": made(1300, "0123456789abcdef"), "see sk-": made(400), "see ghp_": made(600)}
+    df = spark.createDataFrame([(i, f"{label}{value} end") for i, (label, value) in enumerate(secrets.items())], "doc_id long, text string")
+    out = {r.doc_id: r for r in pii.replace_entities(df, "k", count_col="n").collect()}
+    for i, (label, value) in enumerate(secrets.items()):
+        text = out[i].text
+        assert out[i].n == 1 and text.startswith(label) and text.endswith(" end") and len(text) == len(f"{label}{value} end")
+        assert not any(value[at : at + 12] in text for at in range(len(value) - 12)), label
+
+
 def test_surrogates_stay_apart(spark):
     norms = [f"1212555{i:04d}" for i in range(3000)]
     df = spark.createDataFrame([("phone", n, "") for n in norms], "kind string, norm string, gender string")
