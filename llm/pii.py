@@ -20,7 +20,7 @@ PATTERNS = {
 }
 PATTERN = "|".join(f"(?:{p})" for p in PATTERNS.values())
 #: Any of these must occur in a text with a match; cheap to look for.
-HINT = r"[@\d]|(?i:passw|pwd|secret|token|key)|sk-|(?:Mr|Mrs|Ms|Miss|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señora?|Sra)\.? \p{Lu}|[гГ]-|госп|κύρι|κυρί"
+HINT = r"[@\d]|(?i:passw|pwd|secret|token|key)|sk-|(?:AKIA|ASIA)[0-9A-Z]|gh[pousr]_|(?:Mr|Mrs|Ms|Miss|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señora?|Sra)\.? \p{Lu}|[гГ]-|госп|κύρι|κυρί"
 LABEL = {
     "secret": r"^(?i:password|passwd|pwd|secret|token|api[_-]?key|access[_-]?key)[\"']?\s{0,2}[=:]\s{0,2}[\"']?",
     "name": r"^(?:Mr|Mrs|Ms|Miss|Herr|Frau|Monsieur|Madame|Mme|Mlle|Señor|Señora|Sra|г-н|г-жа|господин|госпожа|κύριος|κυρία)\.? ",

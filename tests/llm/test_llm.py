@@ -291,6 +291,17 @@ def test_long_secrets_are_replaced_whole(spark):
         assert not any(value[at : at + 12] in text for at in range(len(value) - 12)), label
 
 
+def test_hint_lets_every_pattern_through(spark):
+    """Each alternative alone, without digits where the pattern can do without."""
+    secrets = ["AKIA" + "Q" * 16, "ASIA" + "Z" * 16, *[f"gh{c}_" + "x" * 36 for c in "pousr"], "sk-" + "y" * 20, *[f"{k}=abcdefg" for k in "password PASSWD pwd Secret token apikey api_key api-key accesskey access_key access-key".split()]]
+    names = [f"{t} {n}" for t, n in [*[(t, "Smith") for t in "Mr Mr. Mrs Ms Miss Herr Frau Monsieur Madame Mme Mlle Señor Señora Sra".split()], *[(t, "Иванова") for t in "г-н г-жа господин госпожа".split()], ("κύριος", "Νίκου"), ("κυρία", "Νίκου")]]
+    rest = ["a@b.cd", "DE12 ABCD EFGH IJKL", "10.1.22.133", "4111 1111 1111 1111", "+1 212 555 0101", "123-45-6789"]
+    df = spark.createDataFrame([(t,) for t in secrets + names + rest], "text string")
+    assert df.where(~df.text.rlike(pii.PATTERN)).collect() == [] and df.where(~df.text.rlike(pii.HINT)).collect() == []
+    keys = spark.createDataFrame(list(enumerate(secrets[:7])), "doc_id long, text string")
+    assert not {r.text for r in pii.replace_entities(keys, "k").collect()} & set(secrets)
+
+
 def test_surrogates_stay_apart(spark):
     norms = [f"1212555{i:04d}" for i in range(3000)]
     df = spark.createDataFrame([("phone", n, "") for n in norms], "kind string, norm string, gender string")
