@@ -18,12 +18,13 @@ def components(links: DataFrame, name: str = "components") -> DataFrame:
     links = links.where("a is not null and b is not null and a <> b")
     both = materialise(links.select("a", "b").union(links.select(F.col("b"), F.col("a"))), f"{name}-links")
     labels = materialise(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("label")), f"{name}-labels")
+    total = lambda table: table.agg(F.sum(F.col("label").cast("decimal(20,0)"))).first()[0]  # noqa: E731  # labels only ever fall
     while True:
         sent = both.join(labels.withColumnsRenamed({"node": "a"}), "a").select(F.col("b").alias("node"), "label")
         least = materialise(sent.union(labels).groupBy("node").agg(F.min("label").alias("label")), f"{name}-labels")
         up = least.select(F.col("node").alias("label"), F.col("label").alias("up"))
         jumped = materialise(least.join(up, "label").select("node", F.col("up").alias("label")), f"{name}-labels")
-        changed = jumped.agg(F.sum("label")).first()[0] != labels.agg(F.sum("label")).first()[0]
+        changed = total(jumped) != total(labels)
         remove(labels)
         remove(least)
         labels = jumped

@@ -76,6 +76,15 @@ def test_ball_links_are_exact(spark):
     assert classes(links) == classes([(a, b) for a in range(len(fps)) for b in range(a) if (fps[a] ^ fps[b]).bit_count() <= 3])
 
 
+def test_components_of_large_ids(spark):
+    from llm.components import components
+
+    big = (1 << 63) - 1
+    links = [(big - 2 * i, big - 2 * i - 2) for i in range(6)] + [(5, big), (None, 3), (7, 7)]
+    got = {(r.node, r.label) for r in components(spark.createDataFrame(links, "a long, b long")).collect()}
+    assert got == {(n, 5) for n in [5, *[big - 2 * i for i in range(7)]]}
+
+
 def test_near_copies_of_likeness_are_dropped(spark):
     """Copies with single words changed; brute force on five-word shingle sets tells what must and what must not link."""
     rng, texts = random.Random(12), []
@@ -246,9 +255,47 @@ def test_html():
     assert len(html_text.main_text(bare).split("\n")) == 5
 
 
+def test_hints_do_not_drop_the_article():
+    long = prose(60)
+    assert html_text.main_text('<div class="search"><p>Only text</p></div>') == "Only text"
+    assert html_text.main_text(f'<div class="post related-posts-theme"><p>{long}</p></div><footer>f</footer>') == long
+    assert html_text.main_text(f'<form id="aspnet"><h1>Title</h1><p>{long}</p></form>') == f"Title\n{long}"
+    assert html_text.main_text('<article><p>a <math><mi>x</mi></math> b</p><div class="notice">n</div></article><div class="comments"><p>' + long) == "a x b"
+    two = f"<div id=wrap><div class=menu><a>x</a><a>y</a></div><div><article><h2>One</h2><p>{long}</p></article><article><h2>Two</h2><p>{long}</p></article></div><aside>{long}</aside></div>"
+    assert html_text.main_text(two) == f"One\n{long}\nTwo\n{long}"
+
+
+def test_ratios_find_articles_without_marks():
+    """The given pages with their article element renamed: what the ratio, the smoothing and the clusters find of its words."""
+    import duckdb
+
+    right = found = due = 0
+    for (page,) in duckdb.sql("select html from '/root/testdata/sf0.01/pages.parquet'").fetchall():
+        want = html_text.main_text(page).split()
+        got = html_text.main_text(re.sub("(</?)article", r"\1div", page)).split()
+        same = sum((collections.Counter(want) & collections.Counter(got)).values())
+        right, found, due = right + same, found + len(got), due + len(want)
+    assert right >= 0.9 * due and right >= 0.97 * found
+
+
+def test_lines_and_clusters_against_brute_force():
+    rng = random.Random(9)
+    for _ in range(50):
+        ratios = np.array([rng.choice([rng.uniform(1, 10), rng.uniform(40, 200)]) for _ in range(rng.randint(3, 30))])
+        weights = [np.exp(-0.5 * d * d) for d in range(-3, 4)]
+        smooth = [sum(w * ratios[min(max(i + d, 0), len(ratios) - 1)] for w, d in zip(weights, range(-3, 4))) / sum(weights) for i in range(len(ratios))]
+        assert np.allclose(html_text.smoothed(ratios), smooth)
+        cut = html_text.two_clusters(np.array(smooth))
+        low, high = [x for x in smooth if x <= cut], [x for x in smooth if x > cut]
+        assert not low or not high or abs((np.mean(low) + np.mean(high)) / 2 - cut) < 1e-6
+
+
 def test_html_rows(spark):
-    pages = spark.createDataFrame([(1, "u", None), (2, None, "<p>a")], "page_id long, url string, html string")
-    assert [(r.page_id, r.text, r.n_chars) for r in html_text.extract(pages).orderBy("page_id").collect()] == [(1, "", 0), (2, "a", 1)]
+    long = "<p>" + "very long text " * 100_000
+    pages = spark.createDataFrame([(1, "u", None, "x"), (2, None, "<p>a", "y"), (2, None, "<p>a", "y"), (None, "n", "", "z"), (3, "l", long, "w")], "page_id long, url string, html string, text string")
+    got = sorted(((r.page_id, r.url, r.text, r.n_chars) for r in html_text.extract(pages).collect()), key=str)
+    assert got == sorted([(1, "u", "", 0), (2, None, "a", 1), (2, None, "a", 1), (None, "n", "", 0), (3, "l", long[3:].strip(), len(long[3:].strip()))], key=str)
+    assert html_text.extract(pages.limit(0)).collect() == []
 
 
 def test_passages(spark, empty):
@@ -337,6 +384,33 @@ def test_surrogates_stay_apart(spark):
     assert len(set(got)) == len(norms) and not set(got) & set(norms)
 
 
+def test_small_formats_do_not_run_out(spark):
+    """All 6,561 addresses of single digits other than 0 are real, and secrets without letters or digits have no masked form."""
+    nine = "123456789"
+    rows = [("ip", f"{a}.{b}.{c}.{d}", "") for a in nine for b in nine for c in nine for d in nine] + [("secret", "******", ""), ("secret", "------", ""), ("phone", "+112345", "")]
+    df = spark.createDataFrame(rows, "kind string, norm string, gender string")
+    got = pii.dictionary(df, "k").collect()
+    assert len({(r.kind, r.surrogate) for r in got}) == len(rows) and not {(r.kind, r.surrogate) for r in got} & {r[:2] for r in rows}
+    assert all(all(0 < int(x) < 255 for x in r.surrogate.split(".")) for r in got if r.kind == "ip")
+
+
+def test_names_keep_their_identity(spark):
+    texts = ["Frau Anna Müller rief an. Frau Müller fragte, Anna Müller auch; MÜLLER nicht, Müllerin nicht. Müller!", "Dr. Anna Müller und Herr Prof. Müller.", "Mr John F. Brown saw Dr Brown; John von Brown.", "Nobody here: Anna, Müller.", "г-жа Иванова, господин Иванов", None]
+    rows = [(i, t, "x", 7) for i, t in enumerate(texts)] * 2
+    df = spark.createDataFrame(rows, "doc_id long, text string, digest string, n int")
+    got = pii.replace_entities(df, "k", count_col="n")
+    assert set(got.columns) == {"doc_id", "text", "digest", "n"}
+    out = {r.doc_id: r for r in got.collect()}
+    anna, mueller = re.match(r"Frau (\w+) (\w+) rief", out[0].text).groups()
+    assert {anna, mueller}.isdisjoint({"Anna", "Müller"})
+    assert out[0].text == f"Frau {anna} {mueller} rief an. Frau {mueller} fragte, {anna} {mueller} auch; MÜLLER nicht, Müllerin nicht. {mueller}!"
+    assert out[1].text == f"Dr. {anna} {mueller} und Herr Prof. {mueller}."
+    john, brown = re.match(r"Mr (\w+) F\. (\w+) saw", out[2].text).groups()
+    assert out[2].text == f"Mr {john} F. {brown} saw Dr {brown}; {john} von {brown}." and len({anna, mueller, john, brown}) == 4
+    assert out[3].text == texts[3] and out[5].text is None and (out[0].n, out[3].n) == (2, 0)
+    assert re.fullmatch(r"г-жа [А-Я][а-я]+(а|ская|ман), господин [А-Я][а-я]+", out[4].text)
+
+
 def test_mixing(docs, empty):
     rng = np.random.default_rng(0)
     tokens = rng.integers(100, 1000, (3, 4, 2)).astype(float)
