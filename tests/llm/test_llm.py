@@ -323,15 +323,64 @@ def recall_of_passages(words, share, tries, rng):
         due += 1
         a, b = (np.array(new(100) + x + new(100), np.uint32) for x in (base, copy))
         (ka, pa_), (kb, pb) = passages.seeds(a), passages.seeds(b)
-        met = [(x, y) for k, x in zip(ka.tolist(), pa_.tolist()) for h, y in zip(kb.tolist(), pb.tolist()) if k == h]
-        for c in passages.chains([x for x, _ in met], [y for _, y in met]):
-            x0, x1, *_, same = passages.align(a, b, [met[i] for i in c])
-            if same >= 0.8 and x1 - x0 >= 50:
-                found += 1
-                break
+        met = np.array([(x, y) for k, x in zip(ka.tolist(), pa_.tolist()) for h, y in zip(kb.tolist(), pb.tolist()) if k == h], int).reshape(-1, 2)
+        found += any(x1 - x0 >= 50 for x0, x1, *_ in passages.alignments(a, b, met[:, 0], met[:, 1]))
     return found, due
 
 
+@pytest.mark.parametrize("seed", range(60))
+def test_chains_against_all_predecessors(seed):
+    """The best chain's score equals that of a quadratic search over all predecessors that are near."""
+    rng, k, g = random.Random(seed), passages.K, passages.MAX_GAP
+    n = rng.choice([8, 200])
+    x = sorted(rng.sample(range(8 * n), n))
+    y = [rng.choice([v + rng.randrange(-3, 4), rng.randrange(8 * n), v]) for v in x]
+    keep = [i for i in range(n) if y[i] >= 0]
+    parts = passages.runs(np.array([x[i] for i in keep]), np.array([y[i] for i in keep]))
+    ends = [(px + w - k + 1, py + w - k + 1) for px, py, w in parts]
+    best = []
+    for i, (px, py, w) in enumerate(parts):
+        near = [j for j in range(i) if 0 <= px - ends[j][0] < g + k and 0 <= py - ends[j][1] < g + k]
+        best.append(w + max([0.0, *[best[j] - 0.1 * (px + py - sum(ends[j])) for j in near]]))
+
+    def score(chain):
+        return sum(parts[i][2] for i in chain) - 0.1 * sum(parts[j][0] + parts[j][1] - sum(ends[i]) for i, j in zip(chain, chain[1:]))
+
+    got = passages.chains(parts)
+    assert sorted(i for c in got for i in c) == list(range(len(parts)))
+    assert all(0 <= parts[j][0] - ends[i][0] < g + k and 0 <= parts[j][1] - ends[i][1] < g + k for c in got for i, j in zip(c, c[1:]))
+    assert abs(score(got[0]) - max(best)) < 1e-6
+
+
+def test_fragments_side_by_side_are_no_passage(spark):
+    """Three 20-word fragments of three documents; ties, repeated rows, null ids, clashing names; a passage within one text."""
+    parts = [prose(20) for _ in range(3)]
+    own, twice = prose(60), prose(120)
+    texts = {1: f"{prose(80)} {parts[0]} {prose(80)}", 2: f"{prose(80)} {parts[1]} {prose(80)}", 3: f"{prose(80)} {parts[2]} {prose(80)}", 9: f"{prose(80)} {' '.join(parts)} {prose(80)}", 11: f"{own} {prose(40)} {own}", 20: twice, 21: twice, 30: "", 31: None, None: twice}
+    rows = [(i, t, i, "w") for i, t in texts.items()]
+    df = spark.createDataFrame([*rows, rows[5]], "doc_id long, text string, source_id long, words string")
+    got = sorted((r.doc_id, r.first_word, r.n_words, r.source_id, r.source_word, r.identity) for r in passages.repeated_passages(df).collect())
+    assert got == [(11, 0, 60, 11, 100, 1.0), (11, 100, 60, 11, 0, 1.0), (20, 0, 120, 21, 0, 1.0), (21, 0, 120, 20, 0, 1.0)]
+
+
+def test_added_and_left_out_words():
+    rng, due, found = random.Random(77), 0, 0
+    for _ in range(100):
+        base = [rng.randrange(1 << 16) for _ in range(80)]
+        copy = base.copy()
+        for _ in range(4):
+            at = rng.randrange(8, len(copy) - 8)
+            if rng.random() < 0.5:
+                del copy[at]
+            else:
+                copy.insert(at, rng.randrange(1 << 16))
+        a, b = (np.array([*(rng.randrange(1 << 16) for _ in range(50)), *v, *(rng.randrange(1 << 16) for _ in range(50))], np.uint32) for v in (base, copy))
+        (ka, xa), (kb, xb) = passages.seeds(a), passages.seeds(b)
+        met = np.array([(x, y) for k, x in zip(ka.tolist(), xa.tolist()) for h, y in zip(kb.tolist(), xb.tolist()) if k == h], int).reshape(-1, 2)
+        due, found = due + 1, found + any(x1 - x0 >= 50 for x0, x1, *_ in passages.alignments(a, b, met[:, 0], met[:, 1]))
+    assert found >= 0.95 * due
+
+
 @pytest.mark.parametrize(("words", "share", "least"), [(60, 0.05, 0.98), (60, 0.1, 0.95), (80, 0.1, 0.98), (120, 0.15, 0.95)])
 def test_changed_passages_are_found(words, share, least):
     found, due = recall_of_passages(words, share, 150, random.Random(31))
