@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import warnings
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -31,12 +32,13 @@ def _word_bucket(word: bytes) -> int:
 
 
 def features(raw: bytes, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    """Buckets with their weights: words and word pairs, and three-character strings of the whole text; each kind sums to one."""
+    """Buckets with their weights: words and word pairs, and strings of three characters (code points) of the whole text; each kind sums to one."""
     single = np.fromiter(map(_word_bucket, words), np.uint64, len(words))
     pairs = ((single[:-1] * MIX + single[1:]) * MIX) >> np.uint64(64 - WORD_BITS)
     word = np.concatenate([single, pairs]).astype(np.int64)
-    chars = np.frombuffer(raw, np.uint8).astype(np.uint64)
-    three = ((chars[:-2] << np.uint64(16) | chars[1:-1] << np.uint64(8) | chars[2:]) * MIX) >> np.uint64(64 - CHAR_BITS) if len(chars) > 2 else np.zeros(0, np.uint64)
+    text = raw if raw.isascii() else raw.decode("utf-8", "replace").encode("utf-32-le", "replace")
+    chars = np.frombuffer(text, np.uint8 if text is raw else "<u4").astype(np.uint64)
+    three = ((chars[:-2] << np.uint64(42) | chars[1:-1] << np.uint64(21) | chars[2:]) * MIX) >> np.uint64(64 - CHAR_BITS) if len(chars) > 2 else np.zeros(0, np.uint64)
     three = three.astype(np.int64) + (1 << WORD_BITS)
     return np.concatenate([word, three]), np.concatenate([np.full(len(word), 1 / max(1, len(word)), np.float32), np.full(len(three), 1 / max(1, len(three)), np.float32)])
 
@@ -90,10 +92,14 @@ class Model:
 
 
 def fit(rows: list[tuple[np.ndarray, np.ndarray, int]], rounds: int = 300, rate: float = 0.5, decay: float = 1e-5) -> Model:
-    """Full-batch Adam on two thirds of the rows; both classes count alike. The rest fit the calibration."""
+    """Full-batch Adam on two thirds of the rows; both classes count alike. The rest fit the calibration.
+
+    Labels of one class, or none, teach nothing: the model then warns and keeps what the base rules keep.
+    """
     weights = np.zeros(DIMS)
-    if not rows or len({r[2] for r in rows}) < 2:
-        return Model(weights.astype(np.float32), 0.0, 1.0, 50.0 if not rows or rows[0][2] else -50.0)
+    if len({r[2] for r in rows}) < 2:
+        warnings.warn(f"{len(rows)} labels of one class train no classifier: every text that passes the base rules is kept", stacklevel=2)
+        return Model(weights.astype(np.float32), 0.0, 1.0, 50.0)
     train, held = [r for i, r in enumerate(rows) if i % 3], [r for i, r in enumerate(rows) if not i % 3]
     if len({r[2] for r in train}) < 2 or len({r[2] for r in held}) < 2:
         train = held = rows
