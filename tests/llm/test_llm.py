@@ -223,6 +223,38 @@ def test_quality_learns():
     assert right >= 38
 
 
+def test_measures_against_brute_force():
+    rng = random.Random(14)
+    space = " \t\n\x0b\x0c\r"
+    for _ in range(200):
+        text = "".join(rng.choice(["#", "|", "ab", "é", "\u00a0", *space, "x y\n", "same line\n", "\n \n"]) for _ in range(rng.randint(0, 80)))
+        words = re.findall("[^\x20\x09-\x0d]+", text)
+        lines = [line for line in text.split("\n") if re.search("[^\x20\x09-\x0d]", line)]
+        n, chars, symbols, dup, _ = quality.measures(text, text.encode().split())
+        assert (n, chars, symbols, dup) == (len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text)), len(lines) - len(set(lines)))
+
+
+def test_characters_are_code_points():
+    at, x = quality.features("äöü".encode(), ["äöü".encode()])
+    assert len(at) == 2 and abs(x.sum() - 2) < 1e-6
+    with pytest.warns(UserWarning):
+        assert quality.fit([(at, x, 0)] * 5).probability(0.0) > 0.99
+
+
+def test_held_out_accuracy(spark):
+    """Trained on half of the labelled documents, the verdict and its calibration on the other half."""
+    import duckdb
+
+    at = "/root/testdata/sf0.1"
+    rows = duckdb.sql(f"select text, quality from '{at}/labels.parquet' join '{at}/documents.parquet' using (doc_id) order by hash(doc_id)").fetchall()
+    made = [(*quality.features(t.encode(), t.encode().split()), q) for t, q in rows[:2000]]
+    model = quality.fit(made[:1000])
+    p = np.array([model.probability(float(model.weights[a] @ x) + model.bias) for a, x, _ in made[1000:]])
+    truth = np.array([q for *_, q in made[1000:]])
+    assert ((p >= 0.5) == truth).mean() > 0.93
+    assert abs(p.mean() - truth.mean()) < 0.05 and ((p - truth) ** 2).mean() < 0.06
+
+
 def test_fingerprints(docs, empty):
     rows = {r.doc_id: r for r in fingerprint_search.sensitivity(docs.dropDuplicates(["doc_id"])).collect()}
     ids = sorted(rows, reverse=True)
@@ -470,10 +502,51 @@ def test_mixing(docs, empty):
         assert np.allclose(margin / margin.sum(), g / g.sum(), atol=1e-6)
     assert (mixing.rake(tokens, goals, 0.95) <= tokens + 1e-9).all()
     rows = mixing.mix(docs).collect()
-    assert len(rows) == len(TEXTS) + 1 and all(0 <= r["__probability"] <= 1 for r in rows)
+    assert len(rows) == len(TEXTS) + 1 and all(0 <= r["probability"] <= 1 for r in rows)
     assert mixing.sample(docs).columns == docs.columns and mixing.sample(empty).count() == 0
 
 
+def test_mixing_against_brute_force(spark):
+    """Every column against plain Python, fitting by hand included; sampled tokens meet the margins that can be met."""
+    rng = random.Random(8)
+    rows = []
+    for i in range(6000):
+        text = rng.choice(["word " * rng.randint(40, 90), "a | b " * rng.randint(40, 90), "LOUD WORDS " * rng.randint(20, 50), "brief", None, "#x " * rng.randint(80, 100)])
+        rows.append((i, text, rng.choice(["en", "en", "de", "xx", None]), rng.choice(["src0", "src0", "src1", "else", None]), "t", 1))
+    df = spark.createDataFrame([*rows, rows[0]], "doc_id long, text string, lang string, source string, tokens string, sampled int")
+    out = mixing.mix(df, sources={"src0": 1.0, "src1": 1.0}, languages={"en": 1.0, "de": 2.0}, fraction=0.1)
+    got = out.select("row.doc_id", "row.lang", "row.source", "tokens", "topic", "probability", "weight", "sampled").collect()
+    assert len(got) == len(rows) + 1
+    cells = collections.Counter()
+    for r in got:
+        text = rows[r.doc_id][1] or ""
+        kind = "brief" if len(text) < 200 else "table" if "|" in text else "symbols" if "#" in text else "shouting" if "LOUD" in text else "prose"
+        assert (r.tokens, r.topic) == (len(text.split()), kind)
+        cells[r.source if r.source in ("src0", "src1") else "(other)", r.lang if r.lang in ("en", "de") else "(other)", kind] += r.tokens
+    goals = [{"src0": 1.0, "src1": 1.0, "(other)": 0.0}, {"en": 1.0, "de": 2.0, "(other)": 0.0}, mixing.TOPICS]
+    fitted, total = {c: n * 0.1 for c, n in cells.items()}, sum(cells.values()) * 0.1
+    for _ in range(500):
+        for d, goal in enumerate(goals):
+            here = {c[d] for c in cells}
+            margin = collections.Counter()
+            for c, n in fitted.items():
+                margin[c[d]] += n
+            share = sum(goal[v] for v in here)
+            fitted = {c: min(cells[c], n * total * goal[c[d]] / share / margin[c[d]]) if margin[c[d]] else 0.0 for c, n in fitted.items()}
+    for r in got:
+        c = (r.source if r.source in ("src0", "src1") else "(other)", r.lang if r.lang in ("en", "de") else "(other)", r.topic)
+        want = fitted[c] / cells[c] if r.tokens else 0.0
+        assert abs(r.probability - want) < 1e-6 and (r.weight is None) != r.sampled and (not r.sampled or abs(r.weight * want - 1) < 1e-4)
+    drawn, meant = collections.Counter(), collections.Counter()
+    for r in got:
+        for v in (r.source if r.source in ("src0", "src1") else "(other)", r.lang if r.lang in ("en", "de") else "not aimed at", r.topic):
+            drawn[v] += r.tokens * r.sampled
+    for c, n in fitted.items():
+        for v in (c[0], c[1] if c[1] != "(other)" else "not aimed at", c[2]):
+            meant[v] += n
+    assert not drawn["not aimed at"] and all(abs(drawn[v] / n - 1) < 0.15 for v, n in meant.items() if n > 4000) and sum(n > 4000 for n in meant.values()) >= 4
+
+
 def test_topic_reads_whole_texts(spark):
     loud, calm = "ÜBER ALL THE LOUD WORDS. " * 40, "and then all goes on calmly. " * 40
     texts = {"shouting": [loud, "a quiet word " + loud, loud + "one more"], "prose": [loud[:450] + calm, calm + loud, calm, "12 34. " * 50, "漢字" * 150], "brief": ["LOUD", None]}
