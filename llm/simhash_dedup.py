@@ -18,6 +18,8 @@ SEED = 42
 HALF = 32
 #: Least hashes that a sketch keeps (16 bits each), and the bands that bring likenesses of 0.8 together: 1 - (1 - 0.8**5)**24 is over 0.9999.
 SKETCH, BANDS, BAND_ROWS = 128, 24, 5
+#: Buckets of at most so many texts compare all of them with each other; how many bands a bucket's key grows to.
+CROWD, DEPTH = 8, 4
 #: Likeness of two texts' sets of shingle hashes at which they are near-duplicates. Sketches only bring candidates together; sets decide.
 LIKENESS = 0.8
 
@@ -100,18 +102,43 @@ def shingle_sets(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text
     return pick(docs, doc_id=id_col, text=text_col).mapInArrow(run, "doc_id long, fp long, hashes binary")
 
 
-def candidates(nodes: DataFrame) -> DataFrame:
-    """``nodes(node, sketch)`` to ``(a, b)`` whose sketches agree on a whole band.
+def band(i: int):
+    """The i-th band of a sketch."""
+    return F.substring("sketch", 1 + i * 2 * BAND_ROWS, 2 * BAND_ROWS)
 
-    Each meets the least and the largest node of the band's bucket, so rows stay in proportion to the nodes; buckets
-    differ from band to band, and components join what shares a hub.
+
+def memberships(nodes: DataFrame) -> DataFrame:
+    """``(node, key, last)`` of ``nodes(node, sketch)``: the buckets of the sketches' bands."""
+    keys = F.array(*[F.struct(F.xxhash64(F.lit(i), band(i)).alias("key"), F.lit(i).alias("last")) for i in range(BANDS)])
+    return nodes.where("sketch is not null").select("node", F.explode(keys).alias("k")).select("node", "k.*")
+
+
+def candidates(members: DataFrame) -> DataFrame:
+    """``members(node, key)`` to the pairs ``(a, b)`` that a bucket brings together.
+
+    In buckets of up to CROWD nodes these are all pairs, at most (CROWD - 1) / 2 for each node. In larger ones each node meets the
+    least and the largest one; what is left to compare there after that goes to buckets of longer keys (see :func:`alike`).
     """
-    width = 2 * BAND_ROWS
-    keys = F.array(*[F.xxhash64(F.lit(i), F.substring("sketch", 1 + i * width, width)) for i in range(BANDS)])
-    bands = nodes.where("sketch is not null").select("node", F.explode(keys).alias("key"))
-    hubs = bands.groupBy("key").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
-    met = bands.join(hubs, "key").select("node", F.explode(F.array("low", "high")).alias("hub")).where("node <> hub")
-    return met.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
+    sizes = members.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
+    known = members.select("node", "key").join(sizes, "key")
+    few = known.where(F.col("n") <= CROWD)
+    pairs = few.select("key", F.col("node").alias("a")).join(few.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b")
+    many = known.where(F.col("n") > CROWD).select("node", F.explode(F.array("low", "high")).alias("hub")).where("node <> hub")
+    return pairs.union(many.select(F.least("node", "hub"), F.greatest("node", "hub"))).distinct()
+
+
+def crowds(members: DataFrame, labels: DataFrame) -> DataFrame:
+    """Members of buckets of over CROWD nodes that are not all one component by now, with their ``label``."""
+    own = members.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    open_ = own.groupBy("key").agg(F.count("*").alias("n"), F.min("label").alias("l"), F.max("label").alias("h")).where((F.col("n") > CROWD) & (F.col("l") < F.col("h"))).select("key")
+    return own.join(open_, "key")
+
+
+def extended(members: DataFrame, nodes: DataFrame) -> DataFrame:
+    """The same members under longer keys: each key with each of the bands after its last one, in turn around all bands."""
+    more = F.array(*[F.struct(F.xxhash64("key", F.lit(i), band(i)).alias("key"), F.lit(i).alias("last"), F.col("last").alias("was")) for i in range(BANDS)])
+    grown = members.join(nodes.select("node", "sketch"), "node").select("node", "label", F.explode(F.filter(more, lambda k: k["last"] != k["was"])).alias("k"))
+    return grown.select("node", "label", "k.key", "k.last")
 
 
 def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
@@ -131,11 +158,10 @@ def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
     return both.mapInArrow(run, "a long, b long")
 
 
-def alike(nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``(a, b)`` of ``nodes(node, fp, sketch)`` that are candidates and whose texts' shingle sets are exactly so alike, written."""
-    pairs = materialise(candidates(nodes), "candidates")
-    ends = nodes.join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp")
-    ends = materialise(ends, "candidate-nodes")
+def compared(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str, text_col: str) -> DataFrame:
+    """The ``pairs(a, b)`` whose texts' shingle sets are exactly so alike, written; only their texts are hashed again."""
+    pairs = materialise(pairs, "candidates")
+    ends = materialise(nodes.join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp"), "candidate-nodes")
     texts = docs.join(ends.select(F.col("node").alias("__node")), docs[id_col] == F.col("__node"), "left_semi")
     held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node").join(ends, ["node", "fp"], "left_semi")
     held = materialise(held.dropDuplicates(["node"]).select("node", "hashes"), "shingle-sets")
@@ -145,6 +171,35 @@ def alike(nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_c
     return out
 
 
+def alike(nodes: DataFrame, known: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Links ``(a, b)`` of ``nodes(node, fp, sketch)``, besides those ``known``, whose texts' shingle sets are exactly so alike; written.
+
+    Crowded buckets, whose nodes at first meet two others only, are followed up: unless all their nodes are linked by
+    then, these go to buckets of their band and one more, where only nodes of different components need to meet, and so on up to DEPTH bands.
+    """
+    members = materialise(memberships(nodes), "bands")
+    out, pairs = [], candidates(members)
+    for depth in range(1, DEPTH + 1):
+        out.append(compared(pairs, nodes, docs, likeness, shingle, id_col, text_col))
+        links = known
+        for o in out:
+            links = links.union(o)
+        if depth == DEPTH:
+            return links
+        labels = components(links, "simhash-so-far")
+        left = materialise(crowds(members.select("node", "key", "last"), labels), "crowds")
+        remove(members)
+        remove(labels)
+        if left.isEmpty():
+            remove(left)
+            return links
+        members = materialise(extended(left, nodes), "bands")
+        remove(left)
+        label = members.select("node", "label").distinct()
+        apart = candidates(members).join(label.toDF("a", "la"), "a").join(label.toDF("b", "lb"), "b").where("la <> lb")
+        pairs = apart.select("a", "b")
+
+
 def ball(radius: int) -> list[int]:
     """Masks that change up to ``radius`` bits, as signed longs.
 
@@ -208,8 +263,8 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", t
     extra = []
     if likeness is not None:
         extra = materialise(nodes.join(fps.select(F.col("doc_id").alias("node"), "fp", "sketch"), ["node", "fp"]).dropDuplicates(["node", "fp"]), "sketches")
-        extra = [extra, alike(extra, docs, likeness, shingle, id_col, text_col)]
-        linked = linked.union(extra[1])
+        linked = alike(extra, materialise(linked, "ball-links"), docs, likeness, shingle, id_col, text_col)
+        extra = [extra]
     labels = components(linked, "simhash")
     whole = nodes.join(labels, "node", "left").select("fp", F.coalesce("label", "node").alias("component_id"))
     whole = materialise(whole, "classes")
