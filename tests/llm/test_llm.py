@@ -104,6 +104,32 @@ def test_near_copies_of_likeness_are_dropped(spark):
     assert {r.doc_id for r in simhash_dedup.keep_one(frame).collect()} == {i for i in got if got[i] == i}
 
 
+def test_template_crowds_lose_no_pair(spark):
+    """Texts of one template, unlike each other, fill the buckets; planted pairs of likeness over 0.8 must all be found among them."""
+    rng, texts, pairs = random.Random(4), [], []
+    base = [f"t{rng.randrange(10**6)}" for _ in range(300)]
+
+    def variant(words, n):
+        out = words.copy()
+        for at in rng.sample(range(0, len(words) - 6, 6), n):
+            out[at] = f"v{rng.randrange(10**9)}"
+        return out
+
+    for i in range(600):
+        texts.append(variant(base, 14))
+        if i % 6 == 0:
+            pairs.append((len(texts) - 1, len(texts)))
+            texts.append(variant(texts[-1], 5))
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in texts]
+    like = lambda a, b: len(sets[a] & sets[b]) / len(sets[a] | sets[b])
+    frame = spark.createDataFrame([(i, " ".join(t)) for i, t in enumerate(texts)], "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in simhash_dedup.near_duplicates(frame, 5, likeness=0.8).collect()}
+    due = [(a, b) for a, b in pairs if like(a, b) >= 0.8]
+    assert len(due) > 80 and sum(like(i, i + 1) < 0.75 for i in range(0, 500)) > 300
+    assert all(got[a] == got[b] for a, b in due)
+    assert len(set(got.values())) > 450
+
+
 def test_exact_likeness_decides(spark):
     """Pairs on both sides of 0.8, most of which an estimate from sketches cannot tell apart."""
     rng, texts = random.Random(21), []
