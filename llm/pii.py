@@ -243,8 +243,7 @@ def replace_entities(docs: DataFrame, key: str, text_col: str = "text", count_co
     parts = materialise(parts, "replacements")
     for table in (mentions, mentions_told):
         remove(table)
-    text = F.col("row")[text_col]
-    gaps = F.split(text, PATTERN, -1)
+    gaps = F.col("gaps")  # a column of its own: within the lambda it would be made anew for each part
     alone = lambda word: F.concat(F.lit(r"(?<![\p{L}\p{N}])\Q"), word, F.lit(r"\E(?![\p{L}\p{N}])"))
     again = lambda gap: F.aggregate("people", gap, lambda t, p: F.when(F.contains(t, p["word"]), F.regexp_replace(t, alone(p["word"]), p["new"])).otherwise(t))
     tail = lambda r: F.when(r["last"], again(F.element_at(gaps, r["pos"] + 2))).otherwise("")
@@ -252,7 +251,8 @@ def replace_entities(docs: DataFrame, key: str, text_col: str = "text", count_co
     count = F.size(F.array_distinct(F.transform(F.filter("parts", lambda r: r["real"]), lambda r: r["pos"])))
     counted = lambda n: [n.cast("long").alias(count_col)] if count_col else []
     plain = scan.where(F.size("found") == 0).select("row.*", *counted(F.lit(0)))
-    changed = scan.where(F.size("found") > 0).join(parts, "digest").select(*[whole.alias(c) if c == text_col else F.col("row")[c].alias(c) for c in names], *counted(count))
+    split = scan.where(F.size("found") > 0).withColumn("gaps", F.split(F.col("row")[text_col], PATTERN, -1))
+    changed = split.join(parts, "digest").select(*[whole.alias(c) if c == text_col else F.col("row")[c].alias(c) for c in names], *counted(count))
     return plain.union(changed)
 
 
