@@ -11,13 +11,14 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from llm.common import partitions, pick, slices
+from llm.common import materialise, partitions, pick, slices
 
 BITS = 128
 SEED = 7
+SENSITIVITY = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, hi long, lo long"
 
 
 def fingerprint(text: bytes) -> bytes:
@@ -125,7 +126,7 @@ def sensitivity(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
     The next text is that of the next lower id, after the last that of the first; a lone row is followed by itself.
     Null texts are empty, repeated rows are rows of their own. Returns doc_id, n_chars, edited_sha256, fingerprint,
-    edited_fingerprint, near_edited, near_next.
+    edited_fingerprint, near_edited, near_next, and the fingerprint as two longs ``hi`` and ``lo``.
     """
     docs = docs.select(docs[id_col].alias("doc_id"), F.coalesce(docs[text_col], F.lit("")).alias("text"))
 
@@ -139,14 +140,28 @@ def sensitivity(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
                     text = last.decode("utf-8", "replace")
                     new = edited(text, raw[: 4 * (len(text) // 3)].decode("utf-8", "ignore")).encode()
                     new_fp = fingerprint(new) if new != last else last_fp
-                    out.append((last_id, len(text), hashlib.sha256(new).hexdigest(), last_fp.hex(), new_fp.hex(), likeness(last_fp, new_fp), likeness(last_fp, fp)))
+                    ends = [int.from_bytes(last_fp[i : i + 8], "big", signed=True) for i in (0, 8)]
+                    out.append((last_id, len(text), hashlib.sha256(new).hexdigest(), last_fp.hex(), new_fp.hex(), likeness(last_fp, new_fp), likeness(last_fp, fp), *ends))
                 before = None if extra else (bucket, doc_id, raw, fp)
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out), (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()))], ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"])
+                yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out), (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.int64(), pa.int64()))], [c.split()[0] for c in SENSITIVITY.split(", ")])
                 out = []
 
-    return with_next(docs).mapInArrow(run, "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")
+    return with_next(docs).mapInArrow(run, SENSITIVITY)
+
+
+def with_neighbours(rows: DataFrame, asked: Column, radius: int = 3, blocks: int = 4) -> DataFrame:
+    """``rows(doc_id, hi, lo, ...)``, a written table, with ``n_near``: how many other fingerprints of all rows lie within the radius.
+
+    The rows for which ``asked`` holds are queries, searched through the block tables; others have null. Equal fingerprints count once.
+    """
+    fps = rows.select("doc_id", "hi", "lo")
+    met = search(fps.where(asked), fps, radius, blocks).groupBy("query_id").agg(F.count(F.when(F.col("distance") > 0, 1)).alias("n_near"))
+    heads = fps.where(asked).groupBy("hi", "lo").agg(F.min("doc_id").alias("query_id")).join(met, "query_id").select("hi", "lo", "n_near")
+    told = rows.where(asked).join(heads, ["hi", "lo"]).select(*rows.columns, "n_near")
+    return rows.where(~F.coalesce(asked, F.lit(False))).withColumn("n_near", F.lit(None).cast("long")).union(told)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    return sensitivity(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+    rows = materialise(sensitivity(spark.read.parquet(f"{sf_dir}/documents.parquet")), "sensitivity")
+    return with_neighbours(rows, F.col("doc_id") % 100 == 0).drop("hi", "lo")
