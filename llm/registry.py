@@ -1,8 +1,7 @@
-"""Queries of the corpus operators and of the pipeline, with SQL where SQL can express them."""
+"""Queries of the corpus operators, with SQL where SQL can express them."""
 
 from __future__ import annotations
 
-import corpus_pipeline
 from llm import fingerprint_search, html_text, mixing, packing, passages, pii, quality, simhash_dedup, token_counts, warc
 
 
@@ -18,9 +17,8 @@ def queries() -> dict:
         "op8_html_text": html_text.query,
         "op9_passages": passages.query,
         "op10_pii": pii.query,
-        "pipeline": corpus_pipeline.run,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op3_warc": warc.ORACLE} | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
+    return {"op3_warc": warc.ORACLE}
