@@ -10,6 +10,7 @@ import numpy as np
 import pytest
 import xxhash
 from pyspark.sql import Row
+from pyspark.sql import functions as F
 
 _tokenizer_assets = pytest.importorskip("llm._tokenizer_assets")
 
@@ -293,6 +294,46 @@ def test_fingerprints(docs, empty):
     assert fingerprint_search.sensitivity(empty).count() == 0
 
 
+def plain_fingerprint(text):
+    words = re.findall("[^\x20\x09-\x0d]+", re.sub("[A-Z]", lambda m: m[0].lower(), text))
+    terms = collections.Counter(zip(words, words[1:])) if len(words) > 1 else collections.Counter([(w,) for w in words])
+    votes = [0.0] * 128
+    for t, n in terms.items():
+        h = int.from_bytes(xxhash.xxh3_128_digest(" ".join(t).encode(), 7), "big")
+        for b in range(128):
+            votes[b] += (1 + np.log(n)) * (1 if h >> (127 - b) & 1 else -1)
+    return sum(1 << (127 - b) for b in range(128) if votes[b] > 1e-9)
+
+
+def test_sensitivity_against_brute_force(spark):
+    """Fingerprints, likenesses and the number of near fingerprints, ties of ids included."""
+    near = LONG.split()
+    texts = [LONG, " ".join(near[:-1]), " ".join(near[:200] + ["changed"] + near[201:]), *TEXTS[3:], LONG, "a b", "a  b"]
+    rows = [(100 * i if i % 2 else i, t) for i, t in enumerate(texts)]
+    df = spark.createDataFrame([*rows, (500, "tie one"), (500, "tie two")], "doc_id long, text string")
+    from llm.common import materialise
+
+    got = fingerprint_search.with_neighbours(materialise(fingerprint_search.sensitivity(df), "sensitivity"), F.col("doc_id") % 100 == 0).collect()
+    assert len(got) == len(rows) + 2
+    fps = {r.fingerprint for r in got}
+    likeness = lambda a, b: 1 - (int(a, 16) ^ int(b, 16)).bit_count() / 128
+    by = collections.defaultdict(list)
+    for r in got:
+        by[r.doc_id].append(r)
+        assert (r.n_near is None) == (r.doc_id % 100 != 0)
+        if r.n_near is not None:
+            assert r.n_near == sum(0 < (int(f, 16) ^ int(r.fingerprint, 16)).bit_count() <= 3 for f in fps)
+    ids = sorted((i for i, _ in rows), reverse=True)
+    text = dict(rows)
+    for a, b in zip(ids, [*ids[1:], ids[0]]):
+        if 500 in (a, b):
+            continue
+        (r,), (s,), t = by[a], by[b], text[a] or ""
+        assert r.fingerprint == f"{plain_fingerprint(t):032x}" and r.near_next == likeness(r.fingerprint, s.fingerprint)
+        k = len(t) // 3
+        assert r.edited_fingerprint == f"{plain_fingerprint(t[: len(t) - k] + (text[b] or '')[:k]):032x}" and r.near_edited == likeness(r.fingerprint, r.edited_fingerprint)
+
+
 def test_block_tables_find_all(spark):
     rng = random.Random(1)
     base = [rng.getrandbits(128) for _ in range(40)]
