@@ -1,6 +1,7 @@
 """The Spark engine against the local one, schedules, plans and the driver contract."""
 
 import os
+import random
 import sys
 
 import duckdb
@@ -10,7 +11,7 @@ from pyspark.sql import Row
 from treepaths import catalog
 from treepaths.lang import parse
 from treepaths.plans import interval, local
-from treepaths.plans.interval import IllegalSchedule, Schedule
+from treepaths.plans.schedule import IllegalSchedule, Move, Schedule, Start, any_legal, mixed, single
 from treepaths.sources import store
 
 SF = "/root/testdata/sf0.001"
@@ -28,16 +29,34 @@ def small(spark):
 def test_spark_equals_local(small, query):
     pages, nodes = small
     want = {(r.page_id, r.pre) for r in local.evaluate_pages(pages, query, "naive").collect()}
-    for strategy in ("top_down", "bottom_up", "minimum", "cost", *[Schedule(i) for i in range(1, len(parse(query)) + 1)]):
+    n = len(parse(query))
+    for strategy in ("top_down", "bottom_up", "minimum", "by_value", "cost", mixed(n), *[single(i, n) for i in range(1, n + 1)]):
         got = [(r.doc_id, r.node_id) for r in interval.evaluate(nodes, query, strategy).collect()]
         assert sorted(got) == sorted(want), strategy
 
 
-def test_illegal_schedules(small):
-    steps = parse("//a[not(b)]")
-    for bad in (Schedule(5), Schedule(1, 0), Schedule(0, 0)):
+def test_illegal_schedules():
+    steps = parse("//a[not(b)]/c[d/e]")
+    ops = {
+        "no state": (Start(5),), "no filter path": (Start(1, ((0, 0),)), Move(1, True), Move(2)), "root has none": (Start(0, ((0, 0),)), Move(1), Move(2)), "no step in it": (Start(2, ((0, 2),)), Move(2, True), Move(1, True)),
+        "no tokens": (Start(0), Move(2)), "twice": (Start(0), Move(1), Move(1)), "late start": (Start(0), Move(1), Start(1), Move(2)), "late start at a fired step": (Start(2), Move(2, True), Start(1), Move(1, True)), "gap": (Start(0), Start(2), Move(1)), "two starts": (Start(0), Start(0), Move(1), Move(2)),
+    }
+    for name, bad in ops.items():
         with pytest.raises(IllegalSchedule):
-            bad.validate(steps)
+            Schedule(bad).validate(steps)
+            pytest.fail(name)
+    with pytest.raises(IllegalSchedule):
+        Schedule(single(0, 2).ops, "sideways").validate(steps)
+    for good in ((Start(0), Start(2), Move(1), Move(2, True)), (Start(2, ((0, 0),)), Move(2, True), Move(1, True)), (Start(2), Move(2, True), Start(0), Move(1))):
+        Schedule(good).validate(steps)
+
+
+@pytest.mark.parametrize("seed", range(300))
+def test_random_schedules_are_legal(seed):
+    rng = random.Random(seed)
+    n = rng.randint(1, 6)
+    any_legal(n, rng).validate(parse("/a" * n))
+    mixed(n).validate(parse("/a" * n))
 
 
 def test_no_cartesian_product(spark):

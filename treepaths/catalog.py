@@ -10,12 +10,12 @@ from treepaths.functions import udf
 from treepaths.operators import relational as ops
 from treepaths.operators import trees
 from treepaths.plans import interval, local
-from treepaths.plans.interval import Schedule
+from treepaths.plans.schedule import mixed, single
 from treepaths.sources import store
 from treepaths.streaming import windows
 from treepaths.tree import SetEngine  # noqa: F401
 
-MODULES = {"td": "top_down", "bu": "bottom_up", "min": "minimum", "cost": "cost"}
+MODULES = {"td": "top_down", "bu": "bottom_up", "min": "minimum", "minval": "by_value", "cost": "cost", "adaptive": "adaptive"}
 PAGE_RUNS = {"local": "m_{}_local", "succinct": "m_{}_succinct", "binary_td": "m_{}_binary_td", "binary_bu": "m_{}_binary_bu", "binary_min": "m_{}_binary_min", "nocache": "m_{}_nocache"}
 
 
@@ -65,8 +65,10 @@ def queries() -> dict:
     for key, w in workloads.W.items():
         for short, name in MODULES.items():
             out[f"m_{key}_{short}"] = _method(w, name)
-        if len(parse(w.query)) > 1:
-            out[f"m_{key}_fixed"] = _method(w, Schedule(len(parse(w.query)) - 1))
+        n = len(parse(w.query))
+        if n > 1:
+            out[f"m_{key}_fixed"] = _method(w, single(n - 1, n))
+            out[f"m_{key}_mixed"] = _method(w, mixed(n))
         if w.store == "pages":
             for how, label in PAGE_RUNS.items():
                 out[label.format(key)] = lambda s, d, w=w, how=how: local.evaluate_pages(_pages(s, d), w.query, how)

@@ -3,8 +3,11 @@
 Every row of a branch is a node with the columns of ``NODE``. A node is identified by ``(doc_id, sp, frag, node_id)``:
 ``sp`` is its place on the spine, the few nodes above the anchors (customers, documents, pages and so on); ``frag`` is
 the anchor's key (-1 on the spine); ``node_id`` counts within the anchor's fragment. These numbers come from the tables' own keys or from windows within
-one parent, never from a global sort, and order by them is document order. ``by_name`` reads only the branches of that
-name, so a name test is a choice of tables and columns before Spark plans anything.
+one parent, and order by them is document order. Numbers that need a window are given once: the numbered rows are
+written to the shared folder, a table for each element name, and kept for the session as long as the source files stay the same.
+
+An ``Element`` is a name whose nodes are the rows of one table; the columns are its leaves. A name test is so a
+choice of table and columns before Spark plans anything, a leaf of a row needs no join, and a comparison is a pushed filter.
 """
 
 from __future__ import annotations
@@ -14,6 +17,7 @@ import shutil
 import tempfile
 import uuid
 from collections.abc import Callable
+from dataclasses import dataclass, field
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -23,13 +27,21 @@ from treepaths.tree import encode, shred_html
 
 NODE = "doc_id long, sp int, sp_end int, frag long, node_id long, end_id long, psp int, pfrag long, parent_id long, level int, kind string, name string, value string, num double, key1 long, key2 long, key3 long, key4 long"
 COLUMNS = [c.split()[0] for c in NODE.split(", ")]
+KINDS = dict(c.split() for c in NODE.split(", "))
 ID = ["doc_id", "sp", "frag", "node_id"]
-LEAF_BITS, LINE_BITS = 5, 18
+#: Bits of a node number for the leaves of a line, the lines of an order, the orders of a customer.
+LEAF_BITS, LINE_BITS, TURN_BITS = 5, 28, 30
+LAST = (1 << 63) - 1
+#: Spine nodes that are joined by broadcasting at most; a larger spine is refused.
+SPINE_LIMIT = 1_000_000
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
+    """A new path below ``spark.checkpoint.dir``; where that is unset and the master is local (tests), below a temporary folder."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         path = tempfile.mkdtemp(prefix="treepaths-")
         atexit.register(shutil.rmtree, path, ignore_errors=True)
         root = f"file://{path}"
@@ -43,25 +55,115 @@ def materialise(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def _lit(x, kind: str) -> Column:
+    return (x if isinstance(x, Column) else F.lit(x)).cast(kind)
+
+
+def node(df: DataFrame, name: str, level: int, ids: dict, keys: list, value: Column | None = None, num: Column | None = None, more: tuple[str, ...] = ()) -> DataFrame:
+    """A branch: ``ids`` gives the identity columns that differ from the defaults; the columns ``more`` of ``df`` follow."""
+    d = {"doc_id": 0, "sp": 0, "sp_end": ids.get("sp", 0), "frag": -1, "node_id": 0, "end_id": ids.get("node_id", 0), "psp": ids.get("sp", 0), "pfrag": ids.get("frag", -1), "parent_id": 0} | ids
+    keys = [*keys, *[None] * 4][:4]
+    row = d | {"level": level, "kind": "elem", "name": name, "value": value, "num": num} | {f"key{i + 1}": k for i, k in enumerate(keys)}
+    return df.select(*[_lit(row[c], KINDS[c]).alias(c) for c in COLUMNS], *more)
+
+
+@dataclass(frozen=True)
+class Leaf:
+    """An element below a row's own: its column (None: it only holds others), its place below, the last place in it, how it is compared, and the holders between."""
+
+    column: str | None
+    at: int
+    kind: str = "text"
+    last: int = 0
+    under: tuple[str, ...] = ()
+
+
+@dataclass(frozen=True, eq=False)
+class Element:
+    """A name whose nodes are the rows of one table.
+
+    ``rows`` has the columns of ``NODE`` for the element itself and then the leaves' columns. ``above`` names all that hold it, nearest
+    first. ``up`` tells for those that are elements which own columns hold the identity of the holder: ``(its column, own column)``.
+    ``whole``: every row is known to have its holders.
+    """
+
+    name: str
+    rows: DataFrame
+    above: tuple[str, ...]
+    leaves: dict[str, Leaf] = field(default_factory=dict)
+    up: dict[str, tuple[tuple[str, str], ...]] = field(default_factory=dict)
+    whole: bool = True
+
+    def chain(self, name: str) -> tuple[str, ...]:
+        """The names from below this element down to a leaf."""
+        return () if name == self.name else (*self.leaves[name].under, name)
+
+    def named(self, df: DataFrame, chain: tuple[str, ...]) -> DataFrame:
+        """Rows ``df`` as nodes: the element itself, or the leaf at the end of the chain."""
+        if not chain:
+            return df.select(*COLUMNS)
+        leaf = self.leaves[chain[-1]]
+        holder = self.leaves[leaf.under[-1]].at if leaf.under else 0
+        value = F.col(leaf.column).cast("string") if leaf.column else F.lit(None).cast("string")
+        num = F.col(leaf.column).cast("double") if leaf.kind == "num" else value.try_cast("double")
+        own = {"sp_end": F.col("sp"), "node_id": F.col("node_id") + leaf.at, "end_id": F.col("node_id") + max(leaf.at, leaf.last), "psp": F.col("sp"), "pfrag": F.col("frag"), "parent_id": F.col("node_id") + holder, "level": (F.col("level") + len(chain)).cast("int"), "name": F.lit(chain[-1]), "value": value, "num": num}
+        return df.select(*[own.get(c, F.col(c)).alias(c) for c in COLUMNS])
+
+    def compared(self, name: str, const: str | float) -> Column:
+        """Whether a leaf equals the constant; never null."""
+        leaf = self.leaves.get(name)
+        if leaf is None or leaf.column is None:
+            return F.lit(False)
+        column = F.col(leaf.column)
+        if isinstance(const, str):
+            same = column if dict(self.rows.dtypes)[leaf.column] == "string" else column.cast("string")
+        else:
+            same = column.cast("double") if leaf.kind == "num" else column.cast("string").try_cast("double")
+        return same == const
+
+
 class NodeStore:
-    """What an evaluator needs: nodes by name, all nodes, and counts by name."""
+    """What an evaluator needs: nodes by name, all nodes, and counts by name.
 
-    def __init__(self, spark: SparkSession, branches: list[tuple[str, Callable[[], DataFrame]]], spine: dict[str, int] | None = None, origin: dict[str, str] | None = None, sf_dir: str = ""):
-        self.spark, self.branches, self.spine = spark, branches, spine or {}
-        self._origin, self._folder = origin or {}, sf_dir
-        self._counts: dict[str, int] = {}
+    ``elements`` are read as rows; ``spine`` gives the level of each spine name and ``places`` its nodes. All nodes are of one document, whose id is 0.
+    """
+
+    single = True
+
+    def __init__(self, spark: SparkSession, elements: list[Element], spine: dict[str, int] | None = None, places: DataFrame | None = None):
+        self.spark, self.spine = spark, spine or {}
+        self.elements = {e.name: e for e in elements}
+        self.places = places
+        self._counts: dict[tuple, int] = {}
 
     def names(self) -> list[str]:
-        return list(dict.fromkeys(n for n, _ in self.branches))
+        return [*self.spine, *dict.fromkeys(n for e in self.elements.values() for n in (e.name, *e.leaves))]
+
+    def rows(self, test: str) -> tuple[Element, tuple[str, ...]] | None:
+        """The element, and the chain of leaves in its rows, that alone has nodes of that name."""
+        if test == "*" or test in self.spine:
+            return None
+        found = [e for e in self.elements.values() if test == e.name or test in e.leaves]
+        return (found[0], found[0].chain(test)) if len(found) == 1 else None
 
-    def _union(self, parts: list[DataFrame]) -> DataFrame:
+    def _branches(self, test: str) -> list[DataFrame]:
+        out = [self.places.where(F.col("name") == n).select(*COLUMNS) for n in self.spine if test in ("*", n)]
+        return out + [e.named(e.rows, e.chain(n)) for e in self.elements.values() for n in (e.name, *e.leaves) if test in ("*", n)]
+
+    def by_name(self, test: str) -> DataFrame:
+        parts = self._branches(test)
         out = self.spark.createDataFrame([], NODE) if not parts else parts[0]
         for p in parts[1:]:
             out = out.unionByName(p)
         return out
 
-    def by_name(self, test: str) -> DataFrame:
-        return self._union([make() for name, make in self.branches if test in ("*", name)])
+    def by_value(self, test: str, const: str | float) -> DataFrame:
+        """Nodes of a name whose text equals the constant; a number compares as one."""
+        at = self.rows(test)
+        if at is None:
+            df = self.by_name(test)
+            return df.where(F.col("value") == const) if isinstance(const, str) else df.where(F.col("num") == const)
+        return at[0].named(at[0].rows.where(at[0].compared(test, const)), at[1])
 
     @property
     def nodes(self) -> DataFrame:
@@ -72,36 +174,35 @@ class NodeStore:
         names = self.names() if test == "*" else [test]
         return any(n in self.spine for n in names), any(n not in self.spine for n in names)
 
-    def count(self, test: str) -> int:
-        """Rarity of a name test: the rows of the table behind a name, from file footers and kept for the session, where one
-        table holds all its nodes (rows without a parent row count too, so this is an upper bound); else the nodes themselves."""
-        if (table := self._origin.get(test)) is not None:
-            return rows_of(self.spark, self._folder, table)
-        if test not in self._counts:
-            self._counts[test] = self.by_name(test).count()
-        return self._counts[test]
+    def count(self, test: str, const: str | float | None = None) -> int:
+        """Rarity of a name test, with a constant that of the comparison; counted once and kept with the store."""
+        key = (test, const)
+        if key not in self._counts:
+            at = self.rows(test)
+            if const is None and at and at[1]:
+                self._counts[key] = self.count(at[0].name)  # a leaf is there once for each row
+            elif const is None and at:
+                self._counts[key] = at[0].rows.count()
+            else:
+                self._counts[key] = (self.by_name(test) if const is None else self.by_value(test, const)).count()
+        return self._counts[key]
 
     def stats(self) -> DataFrame:
-        return self._union([make() for _, make in self.branches]).groupBy("name").agg(F.count("*").alias("cnt"))
-
-
-_rows: dict[tuple[str, str, str], int] = {}
-
-
-def rows_of(spark: SparkSession, sf_dir: str, table: str) -> int:
-    key = (spark.sparkContext.applicationId, sf_dir, table)
-    if key not in _rows:
-        _rows[key] = _table(spark, sf_dir, table).count()
-    return _rows[key]
+        return self.nodes.groupBy("name").agg(F.count("*").alias("cnt"))
 
 
 class TagStore(NodeStore):
-    """One table of nodes of many documents, such as shredded pages."""
+    """One table of nodes of many documents, such as shredded pages; without a spine and without rows of leaves."""
+
+    single = False
 
     def __init__(self, nodes: DataFrame):
-        super().__init__(nodes.sparkSession, [("*", lambda: nodes)])
+        super().__init__(nodes.sparkSession, [])
         self.table = nodes
 
+    def rows(self, test: str) -> None:
+        return None
+
     def by_name(self, test: str) -> DataFrame:
         return self.table if test == "*" else self.table.where(F.col("name") == test)
 
@@ -109,130 +210,162 @@ class TagStore(NodeStore):
         return False, True
 
 
-def _lit(x, kind: str) -> Column:
-    return (x if isinstance(x, Column) else F.lit(x)).cast(kind)
+def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def node(df: DataFrame, name: str, level: int, ids: dict, keys: list, value: Column | None = None, num: Column | None = None) -> DataFrame:
-    """A branch: ``ids`` gives the identity columns that differ from the defaults."""
-    d = {"doc_id": 0, "sp": 0, "sp_end": ids.get("sp", 0), "frag": -1, "node_id": 0, "end_id": ids.get("node_id", 0), "psp": ids.get("sp", 0), "pfrag": ids.get("frag", -1), "parent_id": 0} | ids
-    kinds = {c.split()[0]: c.split()[1] for c in NODE.split(", ")}
-    keys = [*keys, *[None] * 4][:4]
-    row = d | {"level": level, "kind": "elem", "name": name, "value": value, "num": num} | {f"key{i + 1}": k for i, k in enumerate(keys)}
-    return df.select(*[_lit(row[c], kinds[c]).alias(c) for c in COLUMNS])
+def _stamp(spark: SparkSession, sf_dir: str, tables: tuple[str, ...]) -> tuple:
+    """Bytes, files and time of the last change of each table: other files, another stamp."""
+    out = []
+    for t in tables:
+        path = spark._jvm.org.apache.hadoop.fs.Path(f"{sf_dir}/{t}.parquet")
+        system = path.getFileSystem(spark._jsc.hadoopConfiguration())
+        held = system.getContentSummary(path)
+        out.append((t, held.getLength(), held.getFileCount(), system.getFileStatus(path).getModificationTime()))
+    return tuple(out)
 
 
-def leaf(df: DataFrame, column: str, at: int, level: int, ids: dict, keys: list, kind: str, name: str | None = None) -> tuple[str, Callable[[], DataFrame]]:
-    """A leaf element of an element with identity ``ids``, the ``at``-th below it."""
-    name = name or column
-    own = ids | {"node_id": ids["node_id"] + at if isinstance(ids["node_id"], Column) else F.lit(ids["node_id"] + at), "psp": ids.get("sp", 0), "pfrag": ids["frag"], "parent_id": ids["node_id"]}
-    own["end_id"] = own["node_id"]
-    c = F.col(column)
-    value = c.cast("string")
-    num = c.cast("double") if kind == "num" else value.try_cast("double")
-    return name, lambda: node(df, name, level, own, keys, value, num)
+_kept: dict[tuple, tuple] = {}
 
 
-def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+def _once(spark: SparkSession, sf_dir: str, name: str, tables: tuple[str, ...], make: Callable[[], NodeStore]) -> NodeStore:
+    """The store made for this session and folder, made anew when a table's files have changed."""
+    key, stamp = (name, sf_dir), (spark.sparkContext.applicationId, *_stamp(spark, sf_dir, tables))
+    if _kept.get(key, (None, None))[0] != stamp:
+        _kept[key] = (stamp, make())
+    return _kept[key][1]
+
+
+def _within(number: Column, bits: int, what: str) -> Column:
+    return F.when(number < (1 << bits), number.cast("long")).otherwise(F.raise_error(F.lit(f"more than {(1 << bits) - 1} {what}")).cast("long"))
 
 
-#: Names whose nodes are the rows of one table.
-STAR_NAMES = {
-    "region": "region", "nation": "nation", "customer": "customer c_name c_acctbal c_mktsegment", "orders": "order o_orderstatus o_orderpriority o_totalprice o_orderdate",
-    "lineitem": "lineitem l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate", "supplier": "supplier s_name s_acctbal", "part": "part p_name p_brand p_type p_size p_retailprice",
-}
-CORPUS_NAMES = {"document": "documents", "lang": "documents", "source": "documents", "n_chars": "documents", "label": "labels", "quality": "labels", "toxic": "labels"}
+PARENT = (("doc_id", "doc_id"), ("sp", "psp"), ("frag", "pfrag"), ("node_id", "parent_id"))
+ANCHOR = (("doc_id", "doc_id"), ("sp", "sp"), ("frag", "frag"))
+ORDER_LEAVES = {"o_orderstatus": Leaf("o_orderstatus", 1), "o_orderpriority": Leaf("o_orderpriority", 2), "o_totalprice": Leaf("o_totalprice", 3, "num"), "o_orderdate": Leaf("o_orderdate", 4)}
+LINE_LEAVES = {n: Leaf(n, i, k) for i, (n, k) in enumerate((("l_linenumber", "num"), ("l_quantity", "num"), ("l_extendedprice", "num"), ("l_discount", "num"), ("l_tax", "num"), ("l_returnflag", "text"), ("l_linestatus", "text"), ("l_shipdate", "text")), 1)}
+
+
+def _star_spine(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, int]:
+    """Nodes of site/regions/region/nation, the place of each nation, and the place after the regions; nations without a region have none."""
+    regions = _table(spark, sf_dir, "region").where("r_regionkey is not null").select("r_regionkey").distinct()
+    nations = _table(spark, sf_dir, "nation").where("n_nationkey is not null").select("n_regionkey", "n_nationkey").dropDuplicates(["n_nationkey"]).join(regions, F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "r_regionkey")
+    held = regions.join(nations.groupBy("r_regionkey").agg(F.count("*").alias("n")), "r_regionkey", "left").na.fill(0)
+    before = F.sum(F.col("n") + 1).over(Window.orderBy("r_regionkey").rowsBetween(Window.unboundedPreceding, -1))  # a small dimension in one task
+    regions = held.select("r_regionkey", (F.coalesce(before, F.lit(0)) + 2).alias("s"), "n")
+    nations = nations.join(regions.select("r_regionkey", F.col("s").alias("p")), "r_regionkey")
+    nations = nations.select("n_nationkey", "p", (F.col("p") + F.row_number().over(Window.partitionBy("r_regionkey").orderBy("n_nationkey"))).alias("s"))
+    rows = regions.selectExpr("'region' as n", "s", "s + n as e", "1 as p", "r_regionkey as k").union(nations.selectExpr("'nation'", "s", "s", "p", "n_nationkey"))
+    rows = materialise(rows.selectExpr("n", "cast(s as int) as s", "cast(e as int) as e", "cast(p as int) as p", "cast(k as long) as k"), "spine")
+    last = rows.count() + 2
+    if last > SPINE_LIMIT:
+        raise ValueError(f"{last} regions and nations are more than the {SPINE_LIMIT} that a spine may have")
+    top = [("suppliers", last, last, 0, None), ("parts", last + 1, last + 1, 0, None), ("site", 0, last + 1, -1, None), ("regions", 1, last - 1, 0, None)]
+    return rows.union(spark.createDataFrame(top, rows.schema)), rows.where("n = 'nation'").select(F.col("k").alias("nation"), "s"), last
 
 
 def star(spark: SparkSession, sf_dir: str) -> NodeStore:
-    """site/regions/region/nation/customer/order/lineitem, site/suppliers/supplier, site/parts/part."""
+    """site/regions/region/nation/customer/order/lineitem, site/suppliers/supplier, site/parts/part.
+
+    Rows whose holder does not exist are no nodes. Keys are taken to be unique; equal lines of an order are ordered arbitrarily.
+    """
     t = lambda n: _table(spark, sf_dir, n)
-    regions = [r.r_regionkey for r in t("region").orderBy("r_regionkey").limit(1000).collect()]
-    nations = [(r.n_regionkey, r.n_nationkey) for r in t("nation").orderBy("n_regionkey", "n_nationkey").limit(10_000).collect()]
-    rows, place, at = [], {}, 2  # the spine: a small dimension, counted out on the driver
-    for r in regions:
-        mine = [n for q, n in nations if q == r]
-        rows.append(("region", at, at + len(mine), 1, r))
-        for k, n in enumerate(mine, 1):
-            place[n] = at + k
-            rows.append(("nation", at + k, at + k, at, n))
-        at += 1 + len(mine)
-    rows += [("suppliers", at, at, 0, None), ("parts", at + 1, at + 1, 0, None), ("site", 0, at + 1, -1, None), ("regions", 1, at - 1, 0, None)]
-    depth = {"site": 1, "regions": 2, "suppliers": 2, "parts": 2, "region": 3, "nation": 4}
-    spine = spark.createDataFrame(rows, "n string, s int, e int, p int, k long")
-    branches = []
-    for name, level in depth.items():
-        ids = {"sp": F.col("s"), "sp_end": F.col("e"), "psp": F.col("p"), "pfrag": -1, "parent_id": F.when(F.col("p") >= 0, 0)}
-        branches.append((name, lambda name=name, level=level, ids=ids: node(spine.where(F.col("n") == name), name, level, ids, [F.col("k")])))
-    sp = F.element_at(F.create_map(*[F.lit(x) for kv in place.items() for x in kv]), F.col("c_nationkey")) if place else F.lit(0)
-    last = (1 << 62) - 1
-    customer = t("customer").withColumn("sp", sp.cast("int"))
-    c_ids = {"sp": F.col("sp"), "frag": F.col("c_custkey"), "node_id": 0, "end_id": last, "psp": F.col("sp"), "pfrag": -1, "parent_id": 0}
-    branches.append(("customer", lambda: node(customer, "customer", 5, c_ids, [F.col("c_custkey")])))
-    branches += [leaf(customer, c, i, 6, c_ids, [F.col("c_custkey")], k) for i, (c, k) in enumerate((("c_name", "text"), ("c_acctbal", "num"), ("c_mktsegment", "text")), 1)]
-    ranked = t("orders").withColumn("turn", F.row_number().over(Window.partitionBy("o_custkey").orderBy("o_orderkey")))
-    orders = ranked.join(customer.select("c_custkey", "sp"), F.col("o_custkey") == F.col("c_custkey"))
-    o_id = F.shiftleft(F.col("turn").cast("long"), LINE_BITS + LEAF_BITS)
-    o_ids = {"sp": F.col("sp"), "frag": F.col("o_custkey"), "node_id": o_id, "end_id": o_id + ((1 << LINE_BITS + LEAF_BITS) - 1), "psp": F.col("sp"), "pfrag": F.col("o_custkey"), "parent_id": 0}
-    branches.append(("order", lambda: node(orders, "order", 6, o_ids, [F.col("o_orderkey")])))
-    branches += [leaf(orders, c, i, 7, o_ids, [F.col("o_orderkey")], k) for i, (c, k) in enumerate((("o_orderstatus", "text"), ("o_orderpriority", "text"), ("o_totalprice", "num"), ("o_orderdate", "text")), 1)]
-    line = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_shipdate")
-    lines = t("lineitem").withColumn("line", F.row_number().over(line)).join(orders.select("o_orderkey", "o_custkey", "turn", "sp"), F.col("l_orderkey") == F.col("o_orderkey"))
-    l_id = o_id + F.shiftleft(F.col("line").cast("long"), LEAF_BITS)
-    l_ids = {"sp": F.col("sp"), "frag": F.col("o_custkey"), "node_id": l_id, "end_id": l_id + ((1 << LEAF_BITS) - 1), "psp": F.col("sp"), "pfrag": F.col("o_custkey"), "parent_id": o_id}
-    l_keys = [F.col(c) for c in ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")]
-    branches.append(("lineitem", lambda: node(lines, "lineitem", 7, l_ids, l_keys)))
-    leaves = (("l_linenumber", "num"), ("l_quantity", "num"), ("l_extendedprice", "num"), ("l_discount", "num"), ("l_tax", "num"), ("l_returnflag", "text"), ("l_linestatus", "text"), ("l_shipdate", "text"))
-    branches += [leaf(lines, c, i, 8, l_ids, l_keys, k) for i, (c, k) in enumerate(leaves, 1)]
-    for table, top, where, key, columns in (("supplier", "suppliers", at, "s_suppkey", (("s_name", "text"), ("s_acctbal", "num"))), ("part", "parts", at + 1, "p_partkey", (("p_name", "text"), ("p_brand", "text"), ("p_type", "text"), ("p_size", "num"), ("p_retailprice", "num")))):
-        ids = {"sp": where, "frag": F.col(key), "node_id": 0, "end_id": last, "psp": where, "pfrag": -1, "parent_id": 0}
-        branches.append((table, lambda table=table, ids=ids, key=key: node(t(table), table, 3, ids, [F.col(key)])))
-        branches += [leaf(t(table), c, i, 4, ids, [F.col(key)], k) for i, (c, k) in enumerate(columns, 1)]
-    origin = {n: t for t, ns in STAR_NAMES.items() for n in ns.split()}
-    return NodeStore(spark, branches, depth, origin, sf_dir)
-
-
-def _spine(spark: SparkSession, *names: str) -> list:
-    """A chain of spine nodes."""
-    df, last = spark.range(1), len(names) - 1
-    return [(n, lambda i=i, n=n: node(df, n, i + 1, {"sp": i, "sp_end": last, "psp": i - 1, "parent_id": 0 if i else None}, [])) for i, n in enumerate(names)]
+
+    def make() -> NodeStore:
+        spine, place, last = _star_spine(spark, sf_dir)
+        depth = {"site": 1, "regions": 2, "suppliers": 2, "parts": 2, "region": 3, "nation": 4}
+        level = F.element_at(F.create_map(*[F.lit(x) for kv in depth.items() for x in kv]), F.col("n"))
+        places = node(spine, F.col("n"), level, {"sp": F.col("s"), "sp_end": F.col("e"), "psp": F.col("p"), "pfrag": -1, "parent_id": F.when(F.col("p") >= 0, 0)}, [F.col("k")])
+        path = ("nation", "region", "regions", "site")
+        customers = t("customer").join(place, F.col("c_nationkey") == F.col("nation")).where("c_custkey is not null")
+        customers = materialise(customers.select(F.col("s").alias("sp"), "c_custkey", "c_name", "c_acctbal", "c_mktsegment"), "customer-rows")
+        anchor = {"sp": F.col("sp"), "frag": F.col("c_custkey"), "end_id": LAST, "pfrag": -1}
+        customer = Element("customer", node(customers, "customer", 5, anchor, [F.col("c_custkey")], more=("c_name", "c_acctbal", "c_mktsegment")), path, {"c_name": Leaf("c_name", 1), "c_acctbal": Leaf("c_acctbal", 2, "num"), "c_mktsegment": Leaf("c_mktsegment", 3)})
+        turn = F.row_number().over(Window.partitionBy("o_custkey").orderBy("o_orderkey"))
+        held = t("orders").where("o_orderkey is not null").join(customers.select("c_custkey", "sp"), F.col("o_custkey") == F.col("c_custkey"))
+        orders = held.withColumn("own", F.shiftleft(_within(turn, TURN_BITS, "orders of a customer"), LINE_BITS + LEAF_BITS))
+        orders = materialise(orders.select("sp", "o_custkey", "own", "o_orderkey", *ORDER_LEAVES), "order-rows")
+        ids = {"sp": F.col("sp"), "frag": F.col("o_custkey"), "node_id": F.col("own"), "end_id": F.col("own") + ((1 << LINE_BITS + LEAF_BITS) - 1), "pfrag": F.col("o_custkey")}
+        order = Element("order", node(orders, "order", 6, ids, [F.col("o_orderkey")], more=tuple(ORDER_LEAVES)), ("customer", *path), ORDER_LEAVES, {"customer": ANCHOR})
+        line = F.row_number().over(Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_shipdate"))
+        lines = t("lineitem").withColumn("line", line).join(orders.select("o_orderkey", "o_custkey", "own", "sp"), F.col("l_orderkey") == F.col("o_orderkey"))
+        lines = lines.withColumn("line", F.col("own") + F.shiftleft(_within(F.col("line"), LINE_BITS, "lines of an order"), LEAF_BITS))
+        keys = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+        lines = materialise(lines.select("sp", "o_custkey", "own", "line", *dict.fromkeys([*keys, *LINE_LEAVES])), "lineitem-rows")
+        ids = {"sp": F.col("sp"), "frag": F.col("o_custkey"), "node_id": F.col("line"), "end_id": F.col("line") + ((1 << LEAF_BITS) - 1), "pfrag": F.col("o_custkey"), "parent_id": F.col("own")}
+        lineitem = Element("lineitem", node(lines, "lineitem", 7, ids, [F.col(c) for c in keys], more=tuple(LINE_LEAVES)), ("order", "customer", *path), LINE_LEAVES, {"order": PARENT, "customer": ANCHOR})
+        out = [customer, order, lineitem]
+        for table, top, where, key, columns in (("supplier", "suppliers", last, "s_suppkey", (("s_name", "text"), ("s_acctbal", "num"))), ("part", "parts", last + 1, "p_partkey", (("p_name", "text"), ("p_brand", "text"), ("p_type", "text"), ("p_size", "num"), ("p_retailprice", "num")))):
+            leaves = {c: Leaf(c, i, k) for i, (c, k) in enumerate(columns, 1)}
+            out.append(Element(table, node(t(table).where(F.col(key).isNotNull()), table, 3, {"sp": where, "frag": F.col(key), "end_id": LAST, "pfrag": -1}, [F.col(key)], more=tuple(leaves)), (top, "site"), leaves))
+        return NodeStore(spark, out, depth, places)
+
+    return _once(spark, sf_dir, "star", ("region", "nation", "customer", "orders", "lineitem", "supplier", "part"), make)
+
+
+def _chain(spark: SparkSession, *names: str) -> dict:
+    """A spine that is a chain."""
+    rows = [(n, i, len(names) - 1, i - 1, i + 1) for i, n in enumerate(names)]
+    df = spark.createDataFrame(rows, "n string, s int, e int, p int, l int")
+    places = node(df, F.col("n"), F.col("l"), {"sp": F.col("s"), "sp_end": F.col("e"), "psp": F.col("p"), "pfrag": -1, "parent_id": F.when(F.col("p") >= 0, 0)}, [])
+    return {"spine": {n: i + 1 for i, n in enumerate(names)}, "places": places}
 
 
 def events(spark: SparkSession, sf_dir: str) -> NodeStore:
-    """site/users/user/event{event_type, value, ts, props{k}}, events by time and id."""
-    t = _table(spark, sf_dir, "events")
-    users = t.select("user_id").distinct()
-    u_ids = {"sp": 1, "frag": F.col("user_id"), "node_id": 0, "end_id": (1 << 62) - 1, "psp": 1, "pfrag": -1, "parent_id": 0}
-    ranked = t.withColumn("turn", F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "event_id"))).withColumn("k", F.get_json_object("props", "$.k"))
-    e_id = F.shiftleft(F.col("turn").cast("long"), LEAF_BITS)
-    e_ids = {"sp": 1, "frag": F.col("user_id"), "node_id": e_id, "end_id": e_id + 31, "psp": 1, "pfrag": F.col("user_id"), "parent_id": 0}
-    keys = [F.col("event_id")]
-    props = e_ids | {"node_id": e_id + 4, "end_id": e_id + 5, "parent_id": e_id}
-    return NodeStore(spark, [*_spine(spark, "site", "users"), ("user", lambda: node(users, "user", 3, u_ids, [F.col("user_id")])), ("event", lambda: node(ranked, "event", 4, e_ids, keys)), *[leaf(ranked, c, i, 5, e_ids, keys, k) for i, (c, k) in enumerate((("event_type", "text"), ("value", "num"), ("ts", "text")), 1)], ("props", lambda: node(ranked, "props", 5, props, keys)), leaf(ranked, "k", 1, 6, props, keys, "text")], {"site": 1, "users": 2})
+    """site/users/user/event{event_type, value, ts, props{k}}, events by time and id; events without a user are no nodes."""
+
+    def make() -> NodeStore:
+        turn = F.row_number().over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
+        own = F.shiftleft(_within(turn, TURN_BITS, "events of a user"), LEAF_BITS)
+        rows = _table(spark, sf_dir, "events").where("user_id is not null").withColumn("own", own).withColumn("k", F.get_json_object("props", "$.k"))
+        rows = materialise(rows.select("user_id", "own", "event_id", "event_type", "value", "ts", "k").withColumnsRenamed({"value": "amount"}), "event-rows")
+        anchor = {"sp": 1, "frag": F.col("user_id"), "end_id": LAST, "pfrag": -1}
+        user = Element("user", node(rows.select("user_id").distinct(), "user", 3, anchor, [F.col("user_id")]), ("users", "site"))
+        ids = {"sp": 1, "frag": F.col("user_id"), "node_id": F.col("own"), "end_id": F.col("own") + 31, "pfrag": F.col("user_id")}
+        leaves = {"event_type": Leaf("event_type", 1), "value": Leaf("amount", 2, "num"), "ts": Leaf("ts", 3), "props": Leaf(None, 4, last=5), "k": Leaf("k", 5, under=("props",))}
+        event = Element("event", node(rows, "event", 4, ids, [F.col("event_id")], more=("event_type", "amount", "ts", "k")), ("user", "users", "site"), leaves, {"user": ANCHOR})
+        return NodeStore(spark, [user, event], **_chain(spark, "site", "users"))
+
+    return _once(spark, sf_dir, "events", ("events",), make)
 
 
 def corpus(spark: SparkSession, sf_dir: str) -> NodeStore:
-    """site/corpus/document{lang, source, n_chars, label{quality, toxic}?}."""
-    docs, labels = _table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels")
-    ids = {"sp": 1, "frag": F.col("doc_id"), "node_id": 0, "end_id": 63, "psp": 1, "pfrag": -1, "parent_id": 0}
-    keys = [F.col("doc_id")]
-    label = ids | {"node_id": 4, "end_id": 6, "pfrag": F.col("doc_id")}
-    return NodeStore(spark, [*_spine(spark, "site", "corpus"), ("document", lambda: node(docs, "document", 3, ids, keys)), *[leaf(docs, c, i, 4, ids, keys, k) for i, (c, k) in enumerate((("lang", "text"), ("source", "text"), ("n_chars", "num")), 1)], ("label", lambda: node(labels, "label", 4, label, keys)), leaf(labels, "quality", 1, 5, label, keys, "num"), leaf(labels, "toxic", 2, 5, label, keys, "num")], {"site": 1, "corpus": 2}, CORPUS_NAMES, sf_dir)
+    """site/corpus/document{lang, source, n_chars, label{quality, toxic}?}; labels without a document stand alone."""
+
+    def make() -> NodeStore:
+        docs, labels = (_table(spark, sf_dir, t).where("doc_id is not null").withColumnRenamed("doc_id", "doc") for t in ("documents", "labels"))
+        ids = {"sp": 1, "frag": F.col("doc"), "end_id": 63, "pfrag": -1}
+        leaves = {"lang": Leaf("lang", 1), "source": Leaf("source", 2), "n_chars": Leaf("n_chars", 3, "num")}
+        document = Element("document", node(docs, "document", 3, ids, [F.col("doc")], more=tuple(leaves)), ("corpus", "site"), leaves)
+        ids = ids | {"node_id": 4, "end_id": 6, "pfrag": F.col("doc")}
+        flags = {"quality": Leaf("quality", 1, "num"), "toxic": Leaf("toxic", 2, "num")}
+        label = Element("label", node(labels, "label", 4, ids, [F.col("doc")], more=tuple(flags)), ("document", "corpus", "site"), flags, {"document": ANCHOR}, whole=False)
+        return NodeStore(spark, [document, label], **_chain(spark, "site", "corpus"))
+
+    return _once(spark, sf_dir, "corpus", ("documents", "labels"), make)
 
 
 def conversations(spark: SparkSession, sf_dir: str) -> NodeStore:
     """site/conversations/conversation/turn{role, text}, turns by number."""
-    t = _table(spark, sf_dir, "conversations")
-    ids = {"sp": 1, "frag": F.col("conv_id"), "node_id": 0, "end_id": (1 << 62) - 1, "psp": 1, "pfrag": -1, "parent_id": 0}
-    own = F.shiftleft(F.col("turn").cast("long") + 1, LEAF_BITS)
-    turn = {"sp": 1, "frag": F.col("conv_id"), "node_id": own, "end_id": own + 31, "psp": 1, "pfrag": F.col("conv_id"), "parent_id": 0}
-    keys = [F.col("conv_id"), F.col("turn")]
-    return NodeStore(spark, [*_spine(spark, "site", "conversations"), ("conversation", lambda: node(t.select("conv_id").distinct(), "conversation", 3, ids, [F.col("conv_id")])), ("turn", lambda: node(t, "turn", 4, turn, keys)), leaf(t, "role", 1, 5, turn, keys, "text"), leaf(t, "text", 2, 5, turn, keys, "text")], {"site": 1, "conversations": 2})
+
+    def make() -> NodeStore:
+        t = _table(spark, sf_dir, "conversations").where("conv_id is not null and turn is not null").withColumnRenamed("text", "words")
+        anchor = {"sp": 1, "frag": F.col("conv_id"), "end_id": LAST, "pfrag": -1}
+        conversation = Element("conversation", node(t.select("conv_id").distinct(), "conversation", 3, anchor, [F.col("conv_id")]), ("conversations", "site"))
+        own = F.shiftleft(F.col("turn").cast("long") + 1, LEAF_BITS)
+        ids = {"sp": 1, "frag": F.col("conv_id"), "node_id": own, "end_id": own + 31, "pfrag": F.col("conv_id")}
+        leaves = {"role": Leaf("role", 1), "text": Leaf("words", 2)}
+        turn = Element("turn", node(t, "turn", 4, ids, [F.col("conv_id"), F.col("turn")], more=("role", "words")), ("conversation", "conversations", "site"), leaves, {"conversation": ANCHOR})
+        return NodeStore(spark, [conversation, turn], **_chain(spark, "site", "conversations"))
+
+    return _once(spark, sf_dir, "conv", ("conversations",), make)
 
 
 def shred_pages(pages: DataFrame) -> DataFrame:
-    """Nodes of every page's html; a page is a document and a fragment of its own. Null html is a document without nodes."""
+    """Nodes of every page's html; a page is a document and a fragment of its own.
+
+    Null html is a document without nodes, pages without an id are left out, and ids are taken to be unique.
+    """
 
     def run(batches):
         for batch in batches:
@@ -245,22 +378,21 @@ def shred_pages(pages: DataFrame) -> DataFrame:
                     kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.string(), pa.string()]
                     yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], ["doc_id", "node_id", "end_id", "parent_id", "level", "name", "value"])
 
-    got = pages.select("page_id", "html").mapInArrow(run, "doc_id long, node_id long, end_id long, parent_id long, level int, name string, value string")
+    got = pages.where("page_id is not null").select("page_id", "html").mapInArrow(run, "doc_id long, node_id long, end_id long, parent_id long, level int, name string, value string")
     extra = {"sp": 0, "sp_end": 0, "frag": 0, "psp": 0, "pfrag": 0}
     made = got.withColumns({k: F.lit(v) for k, v in extra.items()} | {"kind": F.lit("elem"), "num": F.col("value").try_cast("double"), "key1": F.col("doc_id"), "key2": F.col("node_id")} | {f"key{i}": F.lit(None) for i in (3, 4)})
     return made.select(*[F.col(c).cast(k).alias(c) for c, k in (x.split() for x in NODE.split(", "))])
 
 
-_kept: dict[tuple, tuple] = {}
+def pages(spark: SparkSession, sf_dir: str) -> TagStore:
+    """html trees, shredded once for each session and state of the files, and kept as a table whose files are sorted by element name, so that a name test reads few row groups."""
 
+    def make() -> TagStore:
+        path = shared_path(spark, "page-nodes")
+        shred_pages(_table(spark, sf_dir, "pages")).sortWithinPartitions("name", "doc_id", "node_id").write.parquet(path)
+        return TagStore(spark.read.schema(NODE).parquet(path))
 
-def pages(spark: SparkSession, sf_dir: str) -> TagStore:
-    """html trees, shredded once for each session and folder and kept as a table."""
-    key = (spark.sparkContext.applicationId, sf_dir)
-    if key not in _kept:
-        _kept.clear()
-        _kept[key] = (spark, TagStore(materialise(shred_pages(_table(spark, sf_dir, "pages")), "page-nodes")))
-    return _kept[key][1]
+    return _once(spark, sf_dir, "pages", ("pages",), make)
 
 
 def succinct_pages(pages: DataFrame) -> DataFrame:
