@@ -18,8 +18,10 @@ SEED = 42
 HALF = 32
 #: Least hashes that a sketch keeps (16 bits each), and the bands that bring likenesses of 0.8 together: 1 - (1 - 0.8**5)**24 is over 0.9999.
 SKETCH, BANDS, BAND_ROWS = 128, 24, 5
-#: Buckets of at most so many texts compare all of them with each other; how many bands a bucket's key grows to.
-CROWD, DEPTH = 8, 4
+#: Buckets of at most so many texts compare all of them with each other; crowded ones are split by each of the next TURN bands, up to keys of DEPTH bands.
+CROWD, TURN, DEPTH = 4, 8, 3
+#: Pairs whose sketches agree in a smaller share are not verified: at a likeness of 0.8, 128 independent places do so once in 10^7 pairs.
+PLAUSIBLE = 0.6
 #: Likeness of two texts' sets of shingle hashes at which they are near-duplicates. Sketches only bring candidates together; sets decide.
 LIKENESS = 0.8
 
@@ -135,10 +137,24 @@ def crowds(members: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def extended(members: DataFrame, nodes: DataFrame) -> DataFrame:
-    """The same members under longer keys: each key with each of the bands after its last one, in turn around all bands."""
-    more = F.array(*[F.struct(F.xxhash64("key", F.lit(i), band(i)).alias("key"), F.lit(i).alias("last"), F.col("last").alias("was")) for i in range(BANDS)])
-    grown = members.join(nodes.select("node", "sketch"), "node").select("node", "label", F.explode(F.filter(more, lambda k: k["last"] != k["was"])).alias("k"))
-    return grown.select("node", "label", "k.key", "k.last")
+    """The same members under longer keys: each key with each of the TURN bands after its last one, in turn around all bands."""
+    bands = F.array(*[band(i) for i in range(BANDS)])
+    more = F.transform(F.sequence(F.lit(1), F.lit(TURN)), lambda i: (F.col("last") + i) % BANDS)
+    grown = members.join(nodes.select("node", bands.alias("bands")), "node").select("node", "label", "key", "bands", F.explode(more).alias("last"))
+    return grown.select("node", "label", F.xxhash64("key", "last", F.col("bands")[F.col("last")]).alias("key"), "last")
+
+
+def plausible(pairs: DataFrame, nodes: DataFrame, least: float = PLAUSIBLE) -> DataFrame:
+    """The ``pairs(a, b)`` whose sketches agree in at least that share of their places."""
+    held = nodes.select("node", "sketch")
+    both = pairs.join(held.toDF("a", "sa"), "a").join(held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in slices(batches, 4096):
+            one, two = (np.frombuffer(b"".join(part.column(c).to_pylist()), "<u2").reshape(-1, SKETCH) for c in ("sa", "sb"))
+            yield part.select(["a", "b"]).filter(pa.array((one == two).sum(axis=1) >= least * SKETCH))
+
+    return both.mapInArrow(run, "a long, b long")
 
 
 def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
@@ -160,7 +176,7 @@ def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
 
 def compared(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str, text_col: str) -> DataFrame:
     """The ``pairs(a, b)`` whose texts' shingle sets are exactly so alike, written; only their texts are hashed again."""
-    pairs = materialise(pairs, "candidates")
+    pairs = materialise(plausible(pairs, nodes), "candidates")
     ends = materialise(nodes.join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp"), "candidate-nodes")
     texts = docs.join(ends.select(F.col("node").alias("__node")), docs[id_col] == F.col("__node"), "left_semi")
     held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node").join(ends, ["node", "fp"], "left_semi")
