@@ -9,10 +9,12 @@ import pytest
 from pyspark.sql import Row
 
 from treepaths import catalog
-from treepaths.lang import parse
-from treepaths.plans import interval, local
+from treepaths.lang import parse, parse_relative
+from treepaths.plans import interval, local, pairs
 from treepaths.plans.schedule import IllegalSchedule, Move, Schedule, Start, any_legal, mixed, single
 from treepaths.sources import store
+from treepaths.tree import Tree, naive, shred_html
+from test_trees import random_path, random_tree
 
 SF = "/root/testdata/sf0.001"
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
@@ -35,6 +37,129 @@ def test_spark_equals_local(small, query):
         assert sorted(got) == sorted(want), strategy
 
 
+def forest(spark, rng, documents):
+    """Random trees, and one store that holds them all."""
+    trees = [random_tree(rng) for _ in range(documents)]
+    rows = [(i, 0, 0, 0, v, t.end[v], 0, 0, t.parent[v] or None, t.level[v], "elem", t.names[v], t.value[v], float(t.value[v]) if t.value[v] == "1" else None, i, v, None, None) for i, t in enumerate(trees) for v in range(1, len(t.names))]
+    return trees, store.TagStore(store.materialise(spark.createDataFrame(rows, store.NODE), "forest"))
+
+
+@pytest.mark.parametrize("seed", range(8))
+def test_random_schedules_on_random_forests(spark, seed):
+    """Sets, tokens with both ends, modules and adaptive control equal the plain evaluator, whatever the schedule."""
+    rng = random.Random(seed)
+    trees, nodes = forest(spark, rng, 30)
+    query = random_path(rng)
+    steps = parse(query)
+    want = sorted((i, v) for i, t in enumerate(trees) for v in naive(t, steps))
+    ids = lambda df: sorted((r.doc_id, r.node_id) for r in df.select("doc_id", "node_id").collect())
+    plan = any_legal(len(steps), rng)
+    assert ids(interval.evaluate(nodes, query, plan)) == want, (query, plan)
+    assert ids(pairs.evaluate(nodes, query, plan)) == want, (query, plan)
+    assert ids(interval.evaluate(nodes, query, rng.choice(["top_down", "bottom_up", "minimum", "by_value", "cost", "adaptive"]))) == want, query
+    vias = [(i, ((k, j),)) for i, s in enumerate(steps, 1) for k, f in enumerate(s.filters) for j in range(len(f.path))]
+    if vias:
+        i, via = rng.choice(vias)
+        assert ids(interval.evaluate(nodes, query, single(i, len(steps), via))) == want, (query, via)
+    assert ids(local.relational(nodes.nodes, query)) == want, query
+
+
+@pytest.fixture(scope="module")
+def tiny(spark, tmp_path_factory):
+    """A star of few rows with orphans, as tables, its store and its tree."""
+    rng, at = random.Random(2), str(tmp_path_factory.mktemp("tiny"))
+    tables = {
+        "region": ("r_regionkey int, r_name string", [(0, "x"), (1, "y"), (5, "z")]),
+        "nation": ("n_nationkey int, n_name string, n_regionkey int", [(0, "a", 1), (1, "b", 0), (2, "c", 1), (3, "orphan", 9)]),
+        "customer": ("c_custkey long, c_name string, c_nationkey int, c_acctbal double, c_mktsegment string", [(i, f"c{i % 3}", i % 5, 1.0 * (i % 2), "m") for i in range(9)]),
+        "supplier": ("s_suppkey long, s_name string, s_nationkey int, s_acctbal double", [(i, "s", 0, 1.0 * i) for i in range(2)]),
+        "part": ("p_partkey long, p_name string, p_brand string, p_type string, p_size int, p_retailprice double", [(i, "p", "b", rng.choice(["PROMO", "o"]), i, 1.0) for i in range(3)]),
+        "orders": ("o_orderkey long, o_custkey long, o_orderstatus string, o_totalprice double, o_orderdate timestamp, o_orderpriority string", [(i, rng.randrange(11), rng.choice("OF"), 1.0, None, rng.choice(["1-URGENT", "2"])) for i in range(14)]),
+        "lineitem": ("l_orderkey long, l_partkey long, l_suppkey long, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double, l_returnflag string, l_linestatus string, l_shipdate timestamp", [(rng.randrange(17), 1, 1, rng.randrange(3), float(rng.randrange(3)), 1.0 * i, 0.0, 0.0, rng.choice("RN"), "O", None) for i in range(30)]),
+    }
+    for name, (schema, rows) in tables.items():
+        spark.createDataFrame(rows, schema).write.parquet(f"{at}/{name}.parquet")
+    made = store.star(spark, at)
+    rows = sorted(made.nodes.collect(), key=lambda r: (r.sp, r.frag, r.node_id))
+    t, number = Tree(), {}
+    for r in rows:
+        number[r.sp, r.frag, r.node_id] = t.add(r.name, 0 if r.parent_id is None else number[r.psp, r.pfrag, r.parent_id], r.value)
+    return made, t.close(), number
+
+
+STAR_PATHS = [
+    "//customer//l_returnflag", "/site/regions/region/nation/customer/order/lineitem", "//order[lineitem/l_returnflag='R']/o_orderstatus", "//lineitem[following-sibling::lineitem]", "//order/preceding-sibling::order",
+    "//l_returnflag/ancestor::order/o_orderstatus", "//nation[customer[order[lineitem/l_quantity=2]]]", "//customer[not(order/o_orderpriority='1-URGENT')]/c_name", "//part[p_type='PROMO' or p_size=2]", "//lineitem/following::supplier",
+    "//supplier/preceding::order", "//order/following::customer/c_name", "//o_orderstatus/parent::*", "//customer/*", "//l_tax/ancestor::*", "//region/descendant::o_orderpriority", "//nation/descendant-or-self::nation", "//c_name/following-sibling::order/lineitem",
+    "//order/ancestor-or-self::*/self::customer", "//lineitem[l_quantity=1 and not(l_returnflag='R')]/parent::order", "/site/*/supplier/s_acctbal", "//c_name/child::order", "//order/self::customer", "//region[nation/customer/c_acctbal=1]/nation", "//nation/preceding::*/self::nation",
+]
+
+
+@pytest.mark.parametrize("query", STAR_PATHS)
+def test_rows_and_spine(tiny, query):
+    """Stores of rows against the plain evaluator on the same nodes, under several schedules."""
+    made, t, number = tiny
+    steps = parse(query)
+    want = sorted(naive(t, steps))
+    n = len(steps)
+    for plan in ("top_down", random.Random(query).choice(["bottom_up", "by_value"]), any_legal(n, random.Random(len(query)))):
+        got = [number[r.sp, r.frag, r.node_id] for r in interval.evaluate(made, query, plan).collect()]
+        assert sorted(got) == want, plan
+    if len(query) < 36:
+        got = [number[r.sp, r.frag, r.node_id] for r in pairs.evaluate(made, query, mixed(n)).collect()]
+        assert sorted(got) == want
+
+
+def test_pairs_of_given_nodes(spark):
+    trees, nodes = forest(spark, random.Random(50), 20)
+    for query in ("descendant::a/b", "following-sibling::*", "ancestor::b[a]", ".//c/preceding::*"):
+        steps = parse_relative(query)
+        got = {(r.src.doc_id, r.src.node_id, r.dst.node_id) for r in pairs.evaluate_pairs(nodes, query, nodes.by_name("a")).collect()}
+        assert got == {(i, v, w) for i, t in enumerate(trees) for v in t.named("a") for w in naive(t, steps, {v})}
+
+
+def test_filters_of_the_relational_baseline(spark):
+    html = "<a><b>5</b></a><a></a><a><c>5</c></a>"
+    nodes = store.shred_pages(spark.createDataFrame([(1, html)], "page_id long, html string"))
+    t = shred_html(html)
+    for query in ("//a[b=5]", "//a[not(b)]", "//a[b or c]", "//a[b=4]", "//a[b and c]", "//a[c='5']/following-sibling::a", "//a[not(b or c)]/preceding-sibling::a[b]"):
+        assert sorted(r.node_id for r in local.relational(nodes, query).collect()) == sorted(naive(t, parse(query))), query
+
+
+def test_changed_files_give_new_answers(spark, tmp_path):
+    at = str(tmp_path)
+    for n in (3, 5):
+        spark.range(n).selectExpr("id as doc_id", "'t' as text", "'en' as lang", "'s' as source", "id as n_chars").write.mode("overwrite").parquet(f"{at}/documents.parquet")
+        spark.range(2).selectExpr("id as doc_id", "1 as quality", "cast(id as int) as toxic").write.mode("overwrite").parquet(f"{at}/labels.parquet")
+        assert interval.evaluate(store.corpus(spark, at), "//document/lang").count() == n
+        assert store.corpus(spark, at).count("document") == n
+
+
+def test_many_regions(spark, tmp_path):
+    at = str(tmp_path)
+    spark.range(1100).selectExpr("cast(id as int) as r_regionkey", "'r' as r_name").write.parquet(f"{at}/region.parquet")
+    spark.range(11000).selectExpr("cast(id as int) as n_nationkey", "'n' as n_name", "cast(id % 1100 as int) as n_regionkey").write.parquet(f"{at}/nation.parquet")
+    spark.range(11000).selectExpr("id as c_custkey", "'c' as c_name", "cast(id as int) as c_nationkey", "0d as c_acctbal", "'m' as c_mktsegment").write.parquet(f"{at}/customer.parquet")
+    for t, of in (("orders", "orders"), ("lineitem", "lineitem"), ("supplier", "supplier"), ("part", "part")):
+        spark.read.parquet(f"{SF}/{of}.parquet").limit(0).write.parquet(f"{at}/{t}.parquet")
+    made = store.star(spark, at)
+    assert interval.evaluate(made, "/site/regions/region/nation/customer").count() == 11000
+    assert interval.evaluate(made, "//region[nation/customer]").count() == 1100
+
+
+def test_quotes_in_constants(spark):
+    nodes = store.TagStore(store.shred_pages(spark.createDataFrame([(1, "<a><b>it's</b></a>")], "page_id long, html string")))
+    for strategy in ("by_value", "adaptive", "cost"):
+        assert interval.evaluate(nodes, '//a[b="it\'s"]', strategy).count() == 1
+
+
+def test_lookup_in_rows_has_no_exchange(spark):
+    """A comparison with a leaf of the row is a pushed filter, for every strategy."""
+    for key in ("m_w_q6_min", "m_w_q6_bu", "m_w_q6_td", "m_w_x2_min"):
+        plan = catalog.queries()[key](spark, SF)._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan and ("EqualTo(o_orderpriority,1-URGENT)" in plan or key == "m_w_x2_min"), plan
+
+
 def test_illegal_schedules():
     steps = parse("//a[not(b)]/c[d/e]")
     ops = {
@@ -51,12 +176,12 @@ def test_illegal_schedules():
         Schedule(good).validate(steps)
 
 
-@pytest.mark.parametrize("seed", range(300))
-def test_random_schedules_are_legal(seed):
-    rng = random.Random(seed)
-    n = rng.randint(1, 6)
-    any_legal(n, rng).validate(parse("/a" * n))
-    mixed(n).validate(parse("/a" * n))
+def test_random_schedules_are_legal():
+    for seed in range(300):
+        rng = random.Random(seed)
+        n = rng.randint(1, 6)
+        any_legal(n, rng).validate(parse("/a" * n))
+        mixed(n).validate(parse("/a" * n))
 
 
 def test_no_cartesian_product(spark):

@@ -6,7 +6,8 @@ import pytest
 
 from treepaths.automaton import FC, FC_BACK, INVERT, NS, NS_BACK, Atom, TokenAutomaton
 from treepaths.lang import AXES, PathSyntaxError, parse
-from treepaths.tree import SetEngine, Succinct, TokenEngine, Tree, encode, forward_only, naive, related, shred_html
+from treepaths.plans.schedule import Move, Schedule, Start, any_legal, single
+from treepaths.tree import SetEngine, Succinct, TokenEngine, Tree, encode, forward_only, naive, pointer_bytes, related, shred_html
 
 
 def random_tree(rng, n=14):
@@ -46,6 +47,15 @@ def test_engines_agree(seed):
             assert TokenEngine(t, memo).run(steps, strategy) == want
     for start in range(1, len(steps) + 1):
         assert TokenEngine(t).run(steps, "fixed", start) == want
+    packed = Succinct(encode(t))
+    assert set(SetEngine(packed).run(steps).tolist()) == want and TokenEngine(packed).run(steps, "minimum") == want
+    for _ in range(4):
+        plan = any_legal(len(steps), rng)
+        assert TokenEngine(rng.choice([t, packed]), rng.random() < 0.5).run(steps, plan) == want, plan
+    for i, step in enumerate(steps, 1):  # starts in every filter that may hold one
+        for k, f in enumerate(step.filters):
+            for j in range(len(f.path)):
+                assert TokenEngine(t).run(steps, single(i, len(steps), ((k, j),))) == want
 
 
 @pytest.mark.parametrize("seed", range(100))
@@ -61,17 +71,39 @@ def test_succinct_and_axes(seed):
             assert sorted(x for p in parts for x in p) == list(range(len(t.names)))
 
 
+@pytest.mark.parametrize("seed", range(6))
+def test_succinct_across_blocks(seed):
+    """Deep, wide and mixed trees of several blocks."""
+    rng = random.Random(seed)
+    t, path = Tree(), [0]
+    for _ in range(3000):
+        depth = {0: len(path) - 1, 1: 0, 2: 1}.get(seed, rng.randrange(max(0, len(path) - 3), len(path)))
+        depth = min(depth, len(path) - 1)
+        path = [*path[: depth + 1], t.add(rng.choice("abcdefg"), path[depth], rng.choice([None, "é", "x" * 50]))]
+    t.close()
+    s = Succinct(encode(t))
+    for v in rng.sample(range(3001), 500):
+        assert all(s.move(v, m) == t.move(v, m) for m in (FC, NS, FC_BACK, NS_BACK)) and s.text(v) == t.text(v) and s.name(v) == t.names[v]
+    assert all(s.named(x) == t.named(x) for x in "abcdefgz*") and s.nbytes() < 0.25 * pointer_bytes(t)
+
+
 @pytest.mark.parametrize("fourth_below", [2, 3])
 def test_worked_example(fourth_below):
+    """Tokens of the worked example: from the target backwards, from the root forwards, their join, and the inner start."""
     t = Tree(["#root", *"aababab"], [-1, 0, 1, 2, fourth_below, 1, 5, 5], [None] * 8).close()
-    auto, e = TokenAutomaton(parse("//a/b")), TokenEngine(t)
+    steps = parse("//a/b")
+    auto, e = TokenAutomaton(steps), TokenEngine(t)
     targets = e.create("b")
     assert targets == {3, 5, 7}
     up = e.fire(auto.atoms[1], {(v, v) for v in targets}, True, "a")
-    assert {(w, o) for o, w in up} == {(2, 3), (1, 5)}
+    assert up == {(2, 3), (1, 5)}
     down = e.fire(auto.atoms[0], {(0, 0)}, False, "a")
-    assert {v for _, v in down} == {1, 2, 4, 6}
-    assert e.run(parse("//a/b"), "minimum") == {3, 5}
+    assert down == {(0, 1), (0, 2), (0, 4), (0, 6)}
+    assert e.join(down, up) == {(0, 3), (0, 5)} and (e.cost["joined"], e.cost["deleted"]) == (2, 6)
+    for plan in (Schedule((Start(2), Move(2, True), Start(0), Move(1))), single(1, 2), single(2, 2), single(0, 2)):
+        assert TokenEngine(t).pairs(steps, plan) == {(0, 3), (0, 5)}
+    inner = TokenEngine(t)
+    assert inner.run(steps, "minimum") == {3, 5} and inner.cost["created"] == 3  # b is rarer than a
 
 
 def test_automata_invert():

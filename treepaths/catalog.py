@@ -9,14 +9,14 @@ from treepaths.lang import parse
 from treepaths.functions import udf
 from treepaths.operators import relational as ops
 from treepaths.operators import trees
-from treepaths.plans import interval, local
+from treepaths.plans import interval, local, pairs
 from treepaths.plans.schedule import mixed, single
 from treepaths.sources import store
 from treepaths.streaming import windows
 from treepaths.tree import SetEngine  # noqa: F401
 
 MODULES = {"td": "top_down", "bu": "bottom_up", "min": "minimum", "minval": "by_value", "cost": "cost", "adaptive": "adaptive"}
-PAGE_RUNS = {"local": "m_{}_local", "succinct": "m_{}_succinct", "binary_td": "m_{}_binary_td", "binary_bu": "m_{}_binary_bu", "binary_min": "m_{}_binary_min", "nocache": "m_{}_nocache"}
+PAGE_RUNS = {"local": "m_{}_local", "succinct": "m_{}_succinct", "binary_td": "m_{}_binary_td", "binary_bu": "m_{}_binary_bu", "binary_min": "m_{}_binary_min", "binary_mixed": "m_{}_binary_mixed", "succinct_min": "m_{}_succinct_min", "nocache": "m_{}_nocache"}
 
 
 def _pages(spark, sf_dir):
@@ -41,9 +41,7 @@ def _measures() -> dict:
         return store.pages(spark, d).nodes.agg(F.count("*").alias("nodes"), F.max("level").cast("long").alias("depth"))
 
     def bytes_per_node(spark, d):
-        packed = store.succinct_pages(_pages(spark, d))
-        small = F.octet_length("parens") + 2 * F.size("name_codes")
-        return packed.agg(F.sum(small).alias("succinct_bytes"), F.sum(F.col("n") * 56).alias("pointer_bytes"), F.sum("n").alias("nodes"))
+        return local.storage_bytes(_pages(spark, d)).agg(*[F.sum(c).alias(c) for c in ("nodes", "pointer_bytes", "succinct_bytes")]).withColumn("ratio", F.col("succinct_bytes") / F.col("pointer_bytes"))
 
     out = {"c_selectivity": selectivity, "c_size": size, "c_bytes_per_node": bytes_per_node, "op_name_stats": lambda s, d: store.pages(s, d).stats(), "op_succinct_encode": lambda s, d: store.succinct_pages(_pages(s, d))}
     for how in ("top_down", "bottom_up", "minimum"):
@@ -69,6 +67,8 @@ def queries() -> dict:
         if n > 1:
             out[f"m_{key}_fixed"] = _method(w, single(n - 1, n))
             out[f"m_{key}_mixed"] = _method(w, mixed(n))
+        if w.store in ("pages", "corpus", "conv"):
+            out[f"m_{key}_pairs"] = lambda s, d, w=w, n=n: w.shape(pairs.evaluate(store.STORES[w.store](s, d), w.query, single(n, n, filters="before") if n < 3 else mixed(n)))
         if w.store == "pages":
             for how, label in PAGE_RUNS.items():
                 out[label.format(key)] = lambda s, d, w=w, how=how: local.evaluate_pages(_pages(s, d), w.query, how)

@@ -140,14 +140,18 @@ def reach(ctx: Nodes, axis: str, cands: Nodes) -> Nodes:
         up = x.where("parent_id is not null").select("doc_id", F.col("psp").alias("sp"), F.col("pfrag").alias("frag"), F.col("parent_id").alias("node_id"))
         return cands.some(_semi(c, up))
     if axis.endswith("-or-self"):
-        others = reach(ctx, axis.removesuffix("-or-self"), cands)
-        both = others.df.select(*c.columns).union(_semi(c, x.select(*ID)).select(*c.columns))
-        return cands.some(both.dropDuplicates(ID))
+        others = reach(ctx, axis.removesuffix("-or-self"), cands).plain().select(*COLUMNS)
+        both = others.union(_semi(c, x.select(*ID)).select(*COLUMNS))
+        return replace(cands.some(both.dropDuplicates(ID)), at=None)
     if axis in ("following-sibling", "preceding-sibling"):
         later = axis == "following-sibling"
         place = F.struct("sp", "frag", "node_id")
-        edge = x.groupBy("doc_id", "psp", "pfrag", "parent_id").agg((F.min if later else F.max)(place).alias("edge"))
-        met = c.join(edge, ["doc_id", "psp", "pfrag", "parent_id"])
+        own = ("doc_id", "psp", "pfrag", "parent_id")  # the last is null at the top
+        edge = x.groupBy(*[F.col(k).alias(f"edge_{k}") for k in own]).agg((F.min if later else F.max)(place).alias("edge"))
+        same = F.lit(True)
+        for k in own:
+            same = same & (F.col(k).eqNullSafe(F.col(f"edge_{k}")) if k == "parent_id" else F.col(k) == F.col(f"edge_{k}"))
+        met = c.join(edge, same)
         return cands.some(met.where(PRE() > F.col("edge") if later else PRE() < F.col("edge")).select(*c.columns))
     if axis in ("following", "preceding"):
         later = axis == "following"
@@ -209,7 +213,7 @@ class Engine:
         return reach(ctx, axis, cands)
 
     def in_row(self, p: Pred, at: tuple[Element, tuple[str, ...]]) -> Column | None:
-        """The filter as a condition on an element's rows, if it asks for nothing else; never null."""
+        """The filter as a condition on an element's rows, if it asks for nothing else; null is false."""
         if p.kind != "path":
             parts = [self.in_row(q, at) for q in p.parts]
             if any(c is None for c in parts):
@@ -217,7 +221,7 @@ class Engine:
             out = parts[0]
             for c in parts[1:]:
                 out = out & c if p.kind == "and" else out | c
-            return ~out if p.kind == "not" else out
+            return ~F.coalesce(out, F.lit(False)) if p.kind == "not" else out
         (element, chain), conds = at, []
         for s in p.path:
             there = self.store.rows(s.test)
@@ -229,9 +233,9 @@ class Engine:
                     return None
                 conds.append(cond)
         if p.const is not None:
-            conds.append(F.coalesce(element.compared(chain[-1] if chain else element.name, p.const), F.lit(False)))
-        out = F.lit(True)
-        for c in conds:
+            conds.append(element.compared(chain[-1] if chain else element.name, p.const))
+        out = conds[0] if conds else F.lit(True)
+        for c in conds[1:]:
             out = out & c
         return out
 

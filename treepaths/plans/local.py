@@ -6,19 +6,21 @@ from collections.abc import Callable
 from html import escape
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treepaths.lang import Step, parse
-from treepaths.tree import SetEngine, Succinct, TokenEngine, Tree, encode, forward_only, naive, shred_html
+from treepaths.lang import Pred, Step, parse
+from treepaths.tree import SetEngine, Succinct, TokenEngine, Tree, encode, forward_only, naive, pointer_bytes, shred_html
 
-COUNTERS = ("created", "moved", "joined", "moves_fired", "cache_hits", "reservations", "rounds")
+COUNTERS = ("created", "moved", "joined", "deleted", "moves_fired", "cache_hits", "reservations", "rounds")
 RUNS: dict[str, Callable[[Tree, tuple[Step, ...]], object]] = {
     "local": lambda t, s: SetEngine(t).run(s).tolist(),
-    "succinct": lambda t, s: SetEngine(Succinct(encode(t)).decode()).run(s).tolist(),
+    "succinct": lambda t, s: SetEngine(Succinct(encode(t))).run(s).tolist(),
+    "succinct_min": lambda t, s: TokenEngine(Succinct(encode(t))).run(s, "minimum"),
     "binary_td": lambda t, s: TokenEngine(t).run(s, "top_down"),
     "binary_bu": lambda t, s: TokenEngine(t).run(s, "bottom_up"),
     "binary_min": lambda t, s: TokenEngine(t).run(s, "minimum"),
+    "binary_mixed": lambda t, s: TokenEngine(t).run(s, "mixed"),
     "nocache": lambda t, s: TokenEngine(t, memo=False).run(s, "bottom_up"),
     "forward": forward_only,
     "naive": naive,
@@ -60,13 +62,28 @@ def costs(pages: DataFrame, query: str, strategy: str, memo: bool = True) -> Dat
     return got.agg(*[(F.max if c == "rounds" else F.sum)(c).alias(c) for c in COUNTERS])
 
 
+def storage_bytes(pages: DataFrame) -> DataFrame:
+    """``(page_id, nodes, pointer_bytes, succinct_bytes)``: what either storage form of a page holds in memory, measured; texts and names included."""
+
+    def run(batches):
+        for batch in batches:
+            rows = []
+            for page_id, html in zip(batch.column("page_id").to_pylist(), batch.column("html").to_pylist()):
+                t = shred_html(html or "")
+                rows.append((page_id, len(t.names), pointer_bytes(t), Succinct(encode(t)).nbytes()))
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], ["page_id", "nodes", "pointer_bytes", "succinct_bytes"])
+
+    return pages.select("page_id", "html").mapInArrow(run, "page_id long, nodes long, pointer_bytes long, succinct_bytes long")
+
+
 def to_xml(t: Tree) -> str:
     """The tree as XML whose elements carry their numbers."""
     out, stack = [], []
     for v in range(1, len(t.names)):
         while stack and t.end[stack[-1]] < v:
             out.append(f"</{t.names[stack.pop()]}>")
-        out.append(f'<{t.names[v]} n="{v}">{escape("".join(c for c in t.value[v] or "" if c >= " "))}')
+        out.append(f'<{t.names[v]} n="{v}">{escape("".join(c for c in t.value[v] or "" if c >= " " or c in "\t\n\r")).replace("\r", "&#13;")}')
         stack.append(v)
     out += [f"</{t.names[v]}>" for v in reversed(stack)]
     return "".join(out)
@@ -88,37 +105,63 @@ EDGE = {
     "child": "b.parent_id = a.node_id", "parent": "a.parent_id = b.node_id",
     "descendant": "b.node_id > a.node_id and b.node_id <= a.end_id", "ancestor": "b.node_id < a.node_id and a.node_id <= b.end_id",
     "descendant-or-self": "b.node_id >= a.node_id and b.node_id <= a.end_id", "ancestor-or-self": "b.node_id <= a.node_id and a.node_id <= b.end_id",
-    "following-sibling": "b.parent_id = a.parent_id and b.node_id > a.node_id", "preceding-sibling": "b.parent_id = a.parent_id and b.node_id < a.node_id",
+    "following-sibling": "b.parent_id <=> a.parent_id and b.node_id > a.node_id", "preceding-sibling": "b.parent_id <=> a.parent_id and b.node_id < a.node_id",
     "following": "b.node_id > a.end_id", "preceding": "b.end_id < a.node_id", "self": "b.node_id = a.node_id",
 }
 
 
-def _first(step: Step) -> str:
-    return "level = 1" if step.axis == "child" else "true"
+def _test(test: str) -> Column:
+    return F.lit(True) if test == "*" else F.col("b.name") == test
+
+
+KEPT = ("doc_id", "node_id", "end_id", "parent_id", "name", "value", "num")
 
 
-def _test(test: str) -> str:
-    return "true" if test == "*" else f"b.name = '{test}'"
+def _step(ctx: DataFrame, nodes: DataFrame, step: Step, carry: tuple[str, ...] = ()) -> DataFrame:
+    """One interval join, forwards; ``carry`` columns of the contexts go along."""
+    met = ctx.alias("a").join(nodes.alias("b"), F.expr(f"a.doc_id = b.doc_id and {EDGE[step.axis]}") & _test(step.test))
+    return met.select(*[F.col(f"b.{c}").alias(c) for c in KEPT], *[F.col(f"a.{c}").alias(c) for c in carry]).distinct()
 
 
-def _exists(spark, p, ctx: DataFrame) -> DataFrame:
-    now = ctx.select("doc_id", "node_id", "end_id", "parent_id", F.col("node_id").alias("host"))
+def _holding(ctx: DataFrame, nodes: DataFrame, p: Pred) -> DataFrame:
+    """The contexts for which a filter holds."""
+    if p.kind == "and":
+        for q in p.parts:
+            ctx = _holding(ctx, nodes, q)
+        return ctx
+    if p.kind == "or":
+        out = _holding(ctx, nodes, p.parts[0])
+        for q in p.parts[1:]:
+            out = out.union(_holding(ctx, nodes, q))
+        return out.distinct()
+    if p.kind == "not":
+        return ctx.join(_holding(ctx, nodes, p.parts[0]).select("doc_id", "node_id"), ["doc_id", "node_id"], "left_anti").select(*KEPT)
+    now = ctx.withColumn("host", F.col("node_id"))
     for s in p.path:
-        now = now.alias("a").join(ctx.sparkSession.table("page_nodes").alias("b"), F.expr(f"a.doc_id = b.doc_id and {EDGE[s.axis]} and {_test(s.test)}")).selectExpr("b.doc_id", "b.node_id", "b.end_id", "b.parent_id", "a.host").distinct()
-    return now.select("doc_id", F.col("host").alias("node_id")).distinct()
+        now = _step(now, nodes, s, ("host",))
+        for f in s.filters:
+            good = _holding(now.select(*KEPT).distinct(), nodes, f).select("doc_id", "node_id")
+            now = now.join(good, ["doc_id", "node_id"], "left_semi").select(*KEPT, "host")
+    if p.const is not None:
+        now = now.where((F.col("value") if isinstance(p.const, str) else F.col("num")) == p.const)
+    hosts = now.select("doc_id", F.col("host").alias("node_id")).distinct()
+    return ctx.join(hosts, ["doc_id", "node_id"], "left_semi").select(*KEPT)
+
+
+def _from_root(nodes: DataFrame, step: Step) -> DataFrame:
+    first = F.col("level") == 1 if step.axis == "child" else F.lit(step.axis.startswith("descendant"))
+    return nodes.alias("b").where(first & _test(step.test))
 
 
 def relational(nodes: DataFrame, query: str) -> DataFrame:
-    """Set at a time, always forwards: one interval join in SQL for each step, over the whole node table."""
-    spark = nodes.sparkSession
-    nodes.createOrReplaceTempView("page_nodes")
+    """Set at a time, always forwards: one interval join for each step and each filter's step, over the whole node table."""
     steps = parse(query)
-    now = nodes.alias("b").where(f"{_first(steps[0])} and {_test(steps[0].test)}").select("doc_id", "node_id", "end_id", "parent_id", "name")
+    nodes = nodes.select(*KEPT, "level")
+    now = _from_root(nodes, steps[0]).select(*KEPT)
     for i, s in enumerate(steps):
-        if i:
-            now = now.alias("a").join(nodes.alias("b"), F.expr(f"a.doc_id = b.doc_id and {EDGE[s.axis]} and {_test(s.test)}")).selectExpr("b.doc_id", "b.node_id", "b.end_id", "b.parent_id", "b.name").distinct()
+        now = _step(now, nodes, s) if i else now
         for f in s.filters:
-            now = now.join(_exists(spark, f, now), ["doc_id", "node_id"], "left_semi")
+            now = _holding(now, nodes, f)
     return now
 
 
@@ -127,8 +170,9 @@ def structural(nodes: DataFrame, query: str) -> DataFrame:
     steps = parse(query)
     if any(s.filters for s in steps):
         raise ValueError("structural joins take paths without filters")
-    lists = [nodes.where("true" if s.test == "*" else f"name = '{s.test}'") for s in steps]
-    now = lists[0].where(_first(steps[0])).select("doc_id", F.col("node_id").alias("at"))
+    nodes = nodes.select(*KEPT, "level")
+    lists = [nodes.alias("b").where(_test(s.test)) for s in steps]
+    now = _from_root(nodes, steps[0]).select("doc_id", F.col("node_id").alias("at"))
     for a, b, s in zip(lists, lists[1:], steps[1:]):
         pairs = a.alias("a").join(b.alias("b"), F.expr(f"a.doc_id = b.doc_id and {EDGE[s.axis]}")).selectExpr("b.doc_id", "a.node_id as at", "b.node_id as to")
         now = now.join(pairs, ["doc_id", "at"]).select("doc_id", F.col("to").alias("at")).distinct()

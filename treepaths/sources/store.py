@@ -135,6 +135,7 @@ class NodeStore:
         self.elements = {e.name: e for e in elements}
         self.places = places
         self._counts: dict[tuple, int] = {}
+        self._all: DataFrame | None = None
 
     def names(self) -> list[str]:
         return [*self.spine, *dict.fromkeys(n for e in self.elements.values() for n in (e.name, *e.leaves))]
@@ -151,10 +152,15 @@ class NodeStore:
         return out + [e.named(e.rows, e.chain(n)) for e in self.elements.values() for n in (e.name, *e.leaves) if test in ("*", n)]
 
     def by_name(self, test: str) -> DataFrame:
+        """Nodes that pass a name test. For all names they are written as one table, so that plans do not hold a branch for each name."""
+        if test == "*" and self._all is not None:
+            return self._all
         parts = self._branches(test)
         out = self.spark.createDataFrame([], NODE) if not parts else parts[0]
         for p in parts[1:]:
             out = out.unionByName(p)
+        if test == "*":
+            out = self._all = materialise(out, "all-nodes")
         return out
 
     def by_value(self, test: str, const: str | float) -> DataFrame:
