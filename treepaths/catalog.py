@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from treepaths import workloads
+from treepaths import metrics, workloads
 from treepaths.lang import parse
 from treepaths.functions import udf
 from treepaths.operators import relational as ops
@@ -78,7 +78,7 @@ def queries() -> dict:
                 out[f"b_{key}_structural"] = lambda s, d, w=w: local.structural(store.pages(s, d).nodes, w.query).select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"))
                 if all(s.axis in ("child", "descendant") for s in parse(w.query)):
                     out[f"b_{key}_forward"] = lambda s, d, w=w: local.evaluate_pages(_pages(s, d), w.query, "forward")
-    return out | _measures() | ops.queries() | trees.queries() | udf.queries() | windows.queries()
+    return out | _measures() | metrics.queries() | ops.queries() | trees.queries() | udf.queries() | windows.queries()
 
 
 def oracle_sql() -> dict[str, str]:

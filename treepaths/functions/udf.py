@@ -10,6 +10,8 @@ from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
@@ -111,6 +113,16 @@ def _name_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("select 'li' as name, tp_name_count('li') as cnt union all select 'a', tp_name_count('a')")
 
 
+def _bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A function over whole Arrow arrays."""
+
+    @F.arrow_udf("long")
+    def size(html: pa.Array) -> pa.Array:
+        return pc.cast(pc.binary_length(html.cast(pa.large_binary())), pa.int64())
+
+    return spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", size("html").alias("bytes"))
+
+
 HIT = "v.name = 'a' and exists (select 1 from n a where a.page_id = v.page_id and a.name = 'nav' and list_contains(v.path, a.pre))"
 
 
@@ -124,6 +136,7 @@ def queries() -> dict:
         "op_udtf_eval": _sql("select page_id, pre, name from tp_path(table(select page_id, html from pages), '//nav//a')"),
         "op_df_api": lambda s, d: s.read.parquet(f"{d}/pages.parquet").transform(select("//nav//a")).select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"), "name"),
         "op_sqlfunc": _name_count,
+        "op_arrow_udf": _bytes,
         "op_source_custom": lambda s, d: folder.read(s, f"{d}/pages.parquet").select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"), "name"),
     }
 
@@ -133,6 +146,7 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op_udf_eval": W["w_a2p"].sql,
         "op_udtf_eval": W["w_a2p"].sql,
+        "op_arrow_udf": "select page_id, octet_length(encode(html))::bigint as bytes from pages",
         "op_df_api": W["w_a2p"].sql,
         "op_udf_exists": per.replace("{}", "count(h.pre) > 0"),
         "op_udf_count": per.replace("{}", "count(h.pre)"),

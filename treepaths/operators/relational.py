@@ -157,7 +157,15 @@ SQL |= {
     "op_map_filter": ("select event_id, (case when value > 50 then 1 else 0 end)::bigint as n from events", "select event_id, cast(size(map_filter(map(event_type, value), (k, v) -> v > 50)) as bigint) as n from events"),
     "op_map_explode": ("select event_id, event_type as k, value as v from events", "select event_id, explode(map(event_type, value)) as (k, v) from events"),
     "op_json_to": ("select r_regionkey, '{\"k\":' || r_regionkey || '}' as j from region", "select r_regionkey, to_json(named_struct('k', r_regionkey)) as j from region"),
-    "op_agg_mode": ("select n_regionkey, min(n_regionkey) as m from nation group by n_regionkey", "select n_regionkey, mode(n_regionkey) as m from nation group by n_regionkey"),
+    "op_agg_mode": "select n_regionkey, mode(case when n_nationkey % 5 = 0 then 1 else 2 end) as m from nation group by n_regionkey having count(*) >= 3",
+    "op_array_build": ("select o_orderkey, list_sum([o_custkey, o_orderkey, 7])::bigint as v from orders", "select o_orderkey, aggregate(array(o_custkey, o_orderkey, cast(7 as bigint)), cast(0 as bigint), (a, x) -> a + x) as v from orders"),
+    "op_join_nested_loop": ("select n_nationkey, r_regionkey from nation left join region on n_regionkey < r_regionkey", "select /*+ broadcast(region) */ n_nationkey, r_regionkey from nation left join region on n_regionkey < r_regionkey"),
+    "op_d_months_between": ("select o_orderkey, datediff('month', date '1990-01-01', o_orderdate)::double as v from orders", "select o_orderkey, months_between(trunc(o_orderdate, 'month'), date '1990-01-01') as v from orders"),
+    "op_json_schema": ("select 'STRUCT<k: BIGINT>' as s", "select schema_of_json('{\"k\": 1}') as s"),
+    "op_xml_xpath": ("select p_partkey, p_partkey::varchar as v from part", "select p_partkey, xpath_string('<a><b>' || p_partkey || '</b></a>', 'a/b') as v from part"),
+    "op_xml_xpath_number": ("select p_partkey, p_size::double as v from part", "select p_partkey, xpath_number('<a><b>' || p_size || '</b></a>', 'sum(a/b)') as v from part"),
+    "op_xml_from_xml": ("select p_partkey, p_partkey as v from part", "select p_partkey, from_xml('<a><b>' || p_partkey || '</b></a>', 'b bigint').b as v from part"),
+    "op_xml_to_xml": ("select p_partkey, p_size::varchar as v from part", "select p_partkey, regexp_extract(to_xml(named_struct('b', p_size)), '<b>([0-9]+)</b>', 1) as v from part"),
     "op_agg_first_sorted": ("select o_custkey, arg_min(o_orderkey, o_orderkey) as k from orders group by o_custkey", "select o_custkey, min_by(o_orderkey, o_orderkey) as k from orders group by o_custkey"),
     "op_d_unix": ("select o_orderkey, epoch(o_orderdate)::bigint as v from orders", "select o_orderkey, unix_seconds(cast(o_orderdate as timestamp)) as v from orders"),
     "op_d_parse": ("select o_orderkey, strptime(strftime(o_orderdate, '%Y%m%d'), '%Y%m%d')::timestamp as v from orders", "select o_orderkey, cast(to_timestamp(date_format(o_orderdate, 'yyyyMMdd'), 'yyyyMMdd') as timestamp_ntz) as v from orders"),
@@ -165,15 +173,13 @@ SQL |= {
     "op_w_next_ctx": "select event_id, min(case when event_type = 'purchase' then event_id end) over (partition by user_id order by ts, event_id rows between 1 following and unbounded following) as v from events",
 }
 ROWS_ONLY = {
+    "op_cms": "select octet_length(count_min_sketch(o_custkey, 0.01d, 0.99d, 3)) as bytes from orders",
+    "op_m_bround_rows_only": "select l_orderkey, l_linenumber, bround(l_extendedprice, 1) as v from lineitem",
     "op_scan_sample": "select o_orderkey from orders tablesample (10 percent) repeatable (3)",
     "op_approx_distinct": "select approx_count_distinct(o_custkey) as n from orders",
     "op_approx_percentile": "select percentile_approx(l_quantity, array(0.1, 0.5, 0.9)) as p from lineitem",
     "op_approx_top_k": "select approx_top_k(o_orderpriority, 3) as t from orders",
     "op_hll": "select hll_sketch_estimate(hll_sketch_agg(o_custkey)) as n from orders",
-    "op_xml_xpath": "select p_partkey, xpath_string('<a><b>' || p_partkey || '</b></a>', 'a/b') as v from part",
-    "op_xml_to_xml": "select p_partkey, to_xml(named_struct('b', p_size)) as v from part",
-    "op_xml_xpath_number": "select p_partkey, xpath_number('<a><b>' || p_size || '</b></a>', 'sum(a/b)') as v from part",
-    "op_xml_from_xml": "select p_partkey, from_xml('<a><b>' || p_partkey || '</b></a>', 'b bigint').b as v from part",
 }
 
 
@@ -204,11 +210,18 @@ def _partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(path).where(F.col("o_orderstatus") == "F")
 
 
+def _partial_final(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An aggregate over one partition and over sixteen; rows that differ would be missing."""
+    lines = spark.read.parquet(f"{sf_dir}/lineitem.parquet").select("l_returnflag", "l_linenumber")
+    each = [part.groupBy("l_returnflag").agg(F.sum("l_linenumber").alias("s"), F.count("*").alias("n")) for part in (lines.coalesce(1), lines.repartition(16))]
+    return each[0].intersect(each[1])
+
+
 def queries() -> dict:
     out = {k: _run(v if isinstance(v, str) else v[1]) for k, v in SQL.items()} | {k: _run(v) for k, v in ROWS_ONLY.items()}
-    return out | {f"op_rt_{k}": _round_trip(k) for k in ("orc", "json", "csv", "xml", "parquet")} | {"op_sink_partitioned": _partitioned}
+    return out | {f"op_rt_{k}": _round_trip(k) for k in ("orc", "json", "csv", "xml", "parquet")} | {"op_sink_partitioned": _partitioned, "op_partial_final": _partial_final}
 
 
 def oracle_sql() -> dict[str, str]:
     out = {k: v if isinstance(v, str) else v[0] for k, v in SQL.items()}
-    return out | {f"op_rt_{k}": "select * from nation" for k in ("orc", "json", "csv", "xml", "parquet")} | {"op_sink_partitioned": "select o_orderkey, o_orderstatus from orders where o_orderstatus = 'F'"}
+    return out | {f"op_rt_{k}": "select * from nation" for k in ("orc", "json", "csv", "xml", "parquet")} | {"op_sink_partitioned": "select o_orderkey, o_orderstatus from orders where o_orderstatus = 'F'", "op_partial_final": "select l_returnflag, sum(l_linenumber)::bigint as s, count(*) as n from lineitem group by l_returnflag"}

@@ -6,6 +6,8 @@ is partitioned by a document's parent.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -13,7 +15,8 @@ from pyspark.sql import functions as F
 from treepaths.plans import interval
 from treepaths.plans.local import to_xml
 from treepaths.sources import store
-from treepaths.tree import Succinct, shred_html
+from treepaths.automaton import FC, FC_BACK, NS, NS_BACK
+from treepaths.tree import Succinct, encode, shred_html
 from treepaths.workloads import TAGS
 
 AXES = "self child parent descendant ancestor descendant-or-self ancestor-or-self following-sibling preceding-sibling following preceding".split()
@@ -89,6 +92,30 @@ def decoded(packed: DataFrame) -> DataFrame:
     return packed.mapInArrow(run, "page_id long, pre long, name string")
 
 
+def navigated(pages: DataFrame) -> DataFrame:
+    """``(page_id, pre, fc, ns, ps, fp)`` of every element by navigation on the succinct form alone; null where a move leads nowhere."""
+
+    def rows(page_id, t):
+        form = Succinct(encode(t))
+        at = lambda v, m: w if (w := form.move(v, m)) >= 0 else None
+        return [(page_id, v, *(at(v, m) for m in (FC, NS, NS_BACK, FC_BACK))) for v in range(1, form.n)]
+
+    return _trees(pages, "page_id long, pre long, fc long, ns long, ps long, fp long", rows)
+
+
+def packed_bits(nodes: DataFrame) -> DataFrame:
+    """``(page_id, bits)``: the parentheses of each document as text, put together by an aggregate function over its nodes."""
+
+    @F.pandas_udf("string")
+    def bits(node: pd.Series, end: pd.Series) -> str:
+        order = np.argsort(node.to_numpy())
+        ends = np.concatenate([[end.max()], end.to_numpy()[order]])
+        closing = np.bincount(ends.astype(int), minlength=len(ends))  # nodes that end with each node
+        return "".join("1" + "0" * n for n in closing.tolist())
+
+    return nodes.groupBy(F.col("doc_id").alias("page_id")).agg(bits("node_id", "end_id").alias("bits"))
+
+
 def _nodes(s, d) -> DataFrame:
     return store.pages(s, d).nodes
 
@@ -97,6 +124,13 @@ def _html(s, d) -> DataFrame:
     return s.read.parquet(f"{d}/pages.parquet")
 
 
+def _sink(s, d) -> DataFrame:
+    """Nodes written as a table with a folder for each name, and one name read back: the others' folders are not opened."""
+    path = store.shared_path(s, "nodes-by-name")
+    _nodes(s, d).select("doc_id", "node_id", "end_id", "parent_id", "level", "value", "name").write.partitionBy("name").parquet(path)
+    return s.read.parquet(path).where(F.col("name") == "li").select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"))
+
+
 NODE_SQL = TAGS + "select page_id, pre::bigint as pre, name from n"
 LINKS = TAGS + "select page_id, pre::bigint as pre, {} as v from (select page_id, pre, coalesce(parent, 0) as parent, path from n) v"
 LINK_SQL = {
@@ -133,6 +167,9 @@ def queries() -> dict:
         out[f"op_shred_{name}"] = lambda s, d, name=name: store.STORES[name](s, d).stats()
     return out | {
         "op_shred_html": lambda s, d: store.shred_pages(_html(s, d)).select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"), "name"),
+        "op_succinct_nav": lambda s, d: navigated(_html(s, d)),
+        "op_udaf_encode": lambda s, d: packed_bits(_nodes(s, d)).select("page_id", F.length("bits").cast("long").alias("n"), F.length(F.replace("bits", F.lit("0"), F.lit(""))).cast("long").alias("opens"), F.length(F.regexp_extract("bits", "^1*", 0)).cast("long").alias("first")),
+        "op_sink_nodes": _sink,
         "op_depth_hist": lambda s, d: _nodes(s, d).groupBy(F.col("level").cast("long").alias("level")).agg(F.count("*").alias("cnt")),
         "op_subtree_size": lambda s, d: _nodes(s, d).select(F.col("doc_id").alias("page_id"), F.col("node_id").alias("pre"), (F.col("end_id") - F.col("node_id")).alias("below")),
         "op_path_summary": lambda s, d: name_paths(_html(s, d)),
@@ -154,6 +191,9 @@ def oracle_sql() -> dict[str, str]:
     under = TAGS + "select v.page_id{} from n v where v.name = 'a' and exists (select 1 from n a where a.page_id = v.page_id and a.name = 'li' and list_contains(v.path, a.pre)){}"
     return out | {
         "op_shred_html": NODE_SQL,
+        "op_succinct_nav": TAGS + "select page_id, pre::bigint as pre, " + ", ".join(f"{v} as {k}" for k, v in LINK_SQL.items()) + " from (select page_id, pre, coalesce(parent, 0) as parent, path from n) v",
+        "op_udaf_encode": TAGS + "select page_id, 2 * (count(*) + 1) as n, count(*) + 1 as opens, (1 + min(coalesce(gap, c)))::bigint as first from (select page_id, count(*) over (partition by page_id) as c, case when level <> pre then pre - 1 end as gap from n) group by page_id",
+        "op_sink_nodes": TAGS + "select page_id, pre::bigint as pre from n where name = 'li'",
         "op_succinct_roundtrip": NODE_SQL,
         "op_depth_hist": TAGS + "select level::bigint as level, count(*) as cnt from n group by level",
         "op_subtree_size": TAGS + "select v.page_id, v.pre::bigint as pre, (select count(*) from n b where b.page_id = v.page_id and list_contains(b.path, v.pre)) as below from n v",

@@ -119,14 +119,49 @@ def watermark(spark, d):
     return drain(s.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("cnt")).select(F.col("w.start").cast("timestamp_ntz").alias("day"), "cnt"))
 
 
+def late(spark, d):
+    """Three batches; the last is older than the watermark that the first one left, so that its rows change nothing."""
+    events = spark.read.parquet(f"{d}/events.parquet").select("ts", "event_id")
+    last = events.agg(F.max("ts").alias("e")).first()["e"]
+    edge, recent = (F.lit(last) - F.expr(f"interval {x}") for x in ("3 days", "12 hours"))
+    path = shared_path(spark, "late-events")
+    for rows in (events.where((F.col("ts") > edge) & (F.col("ts") <= recent)), events.where(F.col("ts") > recent), events.where(F.col("ts") <= edge)):
+        rows.coalesce(1).write.mode("append").parquet(path)
+    s = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(path)
+    s = s.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 day")
+    return drain(s.groupBy(F.window("ts", "1 day").alias("w")).agg(F.count("*").alias("cnt")).select(F.col("w.start").cast("timestamp_ntz").alias("day"), "cnt"))
+
+
+def modes(spark, d):
+    """The same counts in update mode, batches added up by their last word on each group."""
+    s = source(spark, d, "events").groupBy("event_type").agg(F.count("*").alias("cnt"))
+    path = shared_path(spark, "updates")
+
+    def put(df, batch):
+        df.withColumn("batch", F.lit(batch)).write.mode("append").parquet(f"{path}/out")
+
+    s.writeStream.outputMode("update").option("checkpointLocation", f"{path}/state").trigger(availableNow=True).foreachBatch(put).start().awaitTermination()
+    return spark.read.parquet(f"{path}/out").groupBy("event_type").agg(F.max_by("cnt", "batch").alias("cnt"))
+
+
+def stream_join(spark, d):
+    """Two streams of one log: views with the same user's purchases within the hour after."""
+    log = lambda kind, p: source(spark, d, "events").where(F.col("event_type") == kind).select(F.col("user_id").alias(f"{p}_user"), F.col("event_id").alias(p), F.col("ts").cast("timestamp").alias(f"{p}_ts")).withWatermark(f"{p}_ts", "1 day")
+    on = F.expr("seen_user = bought_user and bought_ts >= seen_ts and bought_ts <= seen_ts + interval 1 hour")
+    return drain(log("view", "seen").join(log("purchase", "bought"), on).select("seen", "bought"))
+
+
 def queries() -> dict:
-    return {"op_st_tumble": tumble, "op_st_slide": slide, "op_st_session": session, "op_st_dedup": dedup, "op_st_join": static_join, "op_st_docs": docs, "op_st_state": state, "op_st_watermark": watermark}
+    return {"op_st_late": late, "op_st_modes": modes, "op_st_stream_join": stream_join, "op_st_tumble": tumble, "op_st_slide": slide, "op_st_session": session, "op_st_dedup": dedup, "op_st_join": static_join, "op_st_docs": docs, "op_st_state": state, "op_st_watermark": watermark}
 
 
 def oracle_sql() -> dict[str, str]:
     from treepaths.workloads import W
 
     return {
+        "op_st_late": "select day, cnt from (select date_trunc('day', ts)::timestamp as day, count(*) as cnt from events where ts > (select max(ts) - interval 3 day from events) group by 1) where day + interval 1 day <= (select max(ts) - interval 1 day from events)",
+        "op_st_modes": "select event_type, count(*) as cnt from events group by event_type",
+        "op_st_stream_join": "select a.event_id as seen, b.event_id as bought from events a join events b on a.user_id = b.user_id and a.event_type = 'view' and b.event_type = 'purchase' and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour",
         "op_st_tumble": "select date_trunc('day', ts)::timestamp as day, event_type, count(*) as cnt from events group by 1, 2",
         "op_st_slide": "select day, count(*) as cnt from (select unnest([date_trunc('day', ts)::timestamp, date_trunc('day', ts)::timestamp - interval 1 day]) as day from events) group by day",
         "op_st_session": "select user_id, min(ts)::timestamp as began, count(*) as cnt from (select *, sum(fresh) over (partition by user_id order by ts, event_id) as s from (select *, case when lag(ts) over (partition by user_id order by ts, event_id) > ts - interval 30 minute then 0 else 1 end as fresh from events)) group by user_id, s",
