@@ -19,7 +19,7 @@ HALF = 32
 #: Least hashes that a sketch keeps (16 bits each), and the bands that bring likenesses of 0.8 together: 1 - (1 - 0.8**5)**24 is over 0.9999.
 SKETCH, BANDS, BAND_ROWS = 128, 24, 5
 #: Buckets of at most so many texts compare all of them with each other; crowded ones are split by each of the next TURN bands, up to keys of DEPTH bands.
-CROWD, TURN, DEPTH = 4, 8, 3
+CROWD, TURN, DEPTH = 4, 4, 2
 #: Pairs whose sketches agree in a smaller share are not verified: at a likeness of 0.8, 128 independent places do so once in 10^7 pairs.
 PLAUSIBLE = 0.6
 #: Likeness of two texts' sets of shingle hashes at which they are near-duplicates. Sketches only bring candidates together; sets decide.
