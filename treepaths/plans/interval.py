@@ -311,11 +311,34 @@ class Engine:
         out = self.move(sets[here], INVERSE[axis] if op.up else axis, aim, "up" if op.up else "down")
         sets[there] = out if waiting else self.gate(out, steps[there - 1], mode)
 
-    def completed(self, sets: dict[int, Nodes], steps: tuple[Step, ...], exact: set[int]) -> DataFrame:
+    def sure(self, steps: tuple[Step, ...]) -> int:
+        """The last state all of whose nodes are reached from the root, by the names that are known to hold a row; 0 if there is none.
+
+        Steps up to it need no joins in either direction: there are no filters before it, and every row has the holders that the path asks for.
+        """
+        for i in range(len(steps), 0, -1):
+            at = self.store.rows(steps[i - 1].test)
+            if not at or not at[0].whole or any(s.filters for s in steps[: i - 1]):
+                continue
+            element, chain = at
+            above, place = (*reversed((element.name, *chain[:-1])), *element.above) if chain else element.above, -1
+            for step, holder in zip(steps[i - 1 : 0 : -1], steps[i - 2 :: -1] if i > 1 else ()):
+                found = above.index(holder.test, place + 1) if step.axis in ("child", "descendant") and holder.test in above[place + 1 :] else None
+                if found is None or step.axis == "child" and found != place + 1:
+                    break
+                place = found
+            else:
+                if steps[0].axis == "descendant" or steps[0].axis == "child" and place + 1 == len(above):
+                    return i
+        return 0
+
+    def completed(self, sets: dict[int, Nodes], steps: tuple[Step, ...], exact: set[int], sure: int = 0) -> DataFrame:
         """What was found backwards is only necessary; forwards makes it sufficient. States in ``exact`` were reached from exact ones."""
         now = ROOT
         for i, step in enumerate(steps, 1):
-            if i in exact or i == 1 and step.axis in ("descendant", "descendant-or-self"):
+            if i < sure:
+                continue
+            if i == sure or i in exact or i == 1 and step.axis in ("descendant", "descendant-or-self"):
                 now = sets[i]
             else:
                 now = self.move(now, step.axis, sets[i], "join")
@@ -325,15 +348,22 @@ class Engine:
         """The target nodes, each once."""
         plan.validate(steps)
         sets: dict[int, Nodes] = {}
-        exact = {0}
+        exact, sure = {0}, self.sure(steps)
+        if sure:
+            self.trace.append(f"all of {sure} are reached")
         for op in plan.ops:
             if isinstance(op, Start):
-                sets[op.state] = self.started(steps, op, plan.filters)
+                if not 0 < op.state < sure:
+                    sets[op.state] = self.started(steps, op, plan.filters)
                 continue
-            if not op.up and op.step - 1 in exact and op.step - 1 in sets:
+            if op.step <= sure:  # nothing is lost or found on these steps
+                if op.step == sure and not op.up and sure not in sets:
+                    sets[sure] = self.started(steps, Start(sure), plan.filters)
+                continue
+            if not op.up and (op.step - 1 in exact and op.step - 1 in sets or op.step - 1 == sure > 0):
                 exact.add(op.step)
             self.fired(sets, steps, op, plan.filters)
-        return self.completed(sets, steps, exact)
+        return self.completed(sets, steps, exact, sure)
 
     def drive(self, steps: tuple[Step, ...], module) -> DataFrame:
         """A module that decides one operation at a time, told the number of nodes found at each state so far.
