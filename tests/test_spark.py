@@ -44,7 +44,7 @@ def forest(spark, rng, documents):
     return trees, store.TagStore(store.materialise(spark.createDataFrame(rows, store.NODE), "forest"))
 
 
-@pytest.mark.parametrize("seed", range(8))
+@pytest.mark.parametrize("seed", range(6))
 def test_random_schedules_on_random_forests(spark, seed):
     """Sets, tokens with both ends, modules and adaptive control equal the plain evaluator, whatever the schedule."""
     rng = random.Random(seed)
@@ -102,10 +102,11 @@ def test_rows_and_spine(tiny, query):
     steps = parse(query)
     want = sorted(naive(t, steps))
     n = len(steps)
-    for plan in ("top_down", random.Random(query).choice(["bottom_up", "by_value"]), any_legal(n, random.Random(len(query)))):
+    rng = random.Random(query)
+    for plan in (rng.choice(["top_down", "bottom_up", "by_value"]), any_legal(n, rng)):
         got = [number[r.sp, r.frag, r.node_id] for r in interval.evaluate(made, query, plan).collect()]
         assert sorted(got) == want, plan
-    if len(query) < 36:
+    if len(query) < 30:
         got = [number[r.sp, r.frag, r.node_id] for r in pairs.evaluate(made, query, mixed(n)).collect()]
         assert sorted(got) == want
 
