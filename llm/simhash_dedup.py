@@ -187,33 +187,38 @@ def compared(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: floa
     return out
 
 
+def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The ``pairs(a, b)`` whose nodes are of different components by ``labels(node, label)``; nodes without a label are their own."""
+    told = pairs.join(labels.toDF("a", "la"), "a", "left").join(labels.toDF("b", "lb"), "b", "left")
+    return told.where(F.coalesce("la", "a") != F.coalesce("lb", "b")).select("a", "b")
+
+
 def alike(nodes: DataFrame, known: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Links ``(a, b)`` of ``nodes(node, fp, sketch)``, besides those ``known``, whose texts' shingle sets are exactly so alike; written.
+    """Links ``(a, b)`` of ``nodes(node, fp, sketch)``, with those ``known``, whose texts' shingle sets are exactly so alike; written.
 
-    Crowded buckets, whose nodes at first meet two others only, are followed up: unless all their nodes are linked by
-    then, these go to buckets of their band and one more, where only nodes of different components need to meet, and so on up to DEPTH bands.
+    At first every node is compared with the least one that it meets; of its other pairs, only those whose nodes are not linked by
+    then. Crowded buckets, whose nodes meet two others only, are followed up: unless all their nodes are linked, these
+    go to buckets of their band and one more, where only nodes of different components need to meet, and so on up to DEPTH bands.
     """
-    members = materialise(memberships(nodes), "bands")
-    out, pairs = [], candidates(members)
+    members, links = materialise(memberships(nodes), "bands"), known
     for depth in range(1, DEPTH + 1):
-        out.append(compared(pairs, nodes, docs, likeness, shingle, id_col, text_col))
-        links = known
-        for o in out:
-            links = links.union(o)
+        met = candidates(members)
+        if depth > 1:
+            met = apart(met, labels)
+        met = materialise(met, "met")
+        for pairs in (met.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), met):
+            pairs = pairs if pairs is not met else apart(met, labels)
+            links = links.union(compared(pairs, nodes, docs, likeness, shingle, id_col, text_col))
+            labels = components(links, "simhash-so-far")
+        remove(met)
         if depth == DEPTH:
-            return links
-        labels = components(links, "simhash-so-far")
+            break
         left = materialise(crowds(members.select("node", "key", "last"), labels), "crowds")
         remove(members)
-        remove(labels)
         if left.isEmpty():
-            remove(left)
-            return links
+            break
         members = materialise(extended(left, nodes), "bands")
-        remove(left)
-        label = members.select("node", "label").distinct()
-        apart = candidates(members).join(label.toDF("a", "la"), "a").join(label.toDF("b", "lb"), "b").where("la <> lb")
-        pairs = apart.select("a", "b")
+    return links
 
 
 def ball(radius: int) -> list[int]:
