@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from llm.common import materialise, remove
+from llm.common import joined, materialise, remove
 
 
 def components(links: DataFrame, name: str = "components") -> DataFrame:
@@ -20,10 +20,10 @@ def components(links: DataFrame, name: str = "components") -> DataFrame:
     labels = materialise(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("label")), f"{name}-labels")
     total = lambda table: table.agg(F.sum(F.col("label").cast("decimal(20,0)"))).first()[0]  # noqa: E731  # labels only ever fall
     while True:
-        sent = both.join(labels.withColumnsRenamed({"node": "a"}), "a").select(F.col("b").alias("node"), "label")
+        sent = joined(both, labels.withColumnsRenamed({"node": "a"}), "a").select(F.col("b").alias("node"), "label")
         least = materialise(sent.union(labels).groupBy("node").agg(F.min("label").alias("label")), f"{name}-labels")
         up = least.select(F.col("node").alias("label"), F.col("label").alias("up"))
-        jumped = materialise(least.join(up, "label").select("node", F.col("up").alias("label")), f"{name}-labels")
+        jumped = materialise(joined(least, up, "label").select("node", F.col("up").alias("label")), f"{name}-labels")
         changed = total(jumped) != total(labels)
         remove(labels)
         remove(least)

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from llm.common import as_bytes, materialise, pick, remove, slices
+from llm.common import as_bytes, joined, materialise, pick, remove, slices
 from llm.components import components
 
 RADIUS = 3
@@ -122,32 +122,32 @@ def candidates(members: DataFrame) -> DataFrame:
     least and the largest one; what is left to compare there after that goes to buckets of longer keys (see :func:`alike`).
     """
     sizes = members.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
-    known = members.select("node", "key").join(sizes, "key")
+    known = joined(members.select("node", "key"), sizes, "key")
     few = known.where(F.col("n") <= CROWD)
-    pairs = few.select("key", F.col("node").alias("a")).join(few.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b")
+    pairs = joined(few.select("key", F.col("node").alias("a")), few.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b")
     many = known.where(F.col("n") > CROWD).select("node", F.explode(F.array("low", "high")).alias("hub")).where("node <> hub")
     return pairs.union(many.select(F.least("node", "hub"), F.greatest("node", "hub"))).distinct()
 
 
 def crowds(members: DataFrame, labels: DataFrame) -> DataFrame:
     """Members of buckets of over CROWD nodes that are not all one component by now, with their ``label``."""
-    own = members.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+    own = joined(members, labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
     open_ = own.groupBy("key").agg(F.count("*").alias("n"), F.min("label").alias("l"), F.max("label").alias("h")).where((F.col("n") > CROWD) & (F.col("l") < F.col("h"))).select("key")
-    return own.join(open_, "key")
+    return joined(own, open_, "key")
 
 
 def extended(members: DataFrame, nodes: DataFrame) -> DataFrame:
     """The same members under longer keys: each key with each of the TURN bands after its last one, in turn around all bands."""
     bands = F.array(*[band(i) for i in range(BANDS)])
     more = F.transform(F.sequence(F.lit(1), F.lit(TURN)), lambda i: (F.col("last") + i) % BANDS)
-    grown = members.join(nodes.select("node", bands.alias("bands")), "node").select("node", "label", "key", "bands", F.explode(more).alias("last"))
+    grown = joined(members, nodes.select("node", bands.alias("bands")), "node").select("node", "label", "key", "bands", F.explode(more).alias("last"))
     return grown.select("node", "label", F.xxhash64("key", "last", F.col("bands")[F.col("last")]).alias("key"), "last")
 
 
 def plausible(pairs: DataFrame, nodes: DataFrame, least: float = PLAUSIBLE) -> DataFrame:
     """The ``pairs(a, b)`` whose sketches agree in at least that share of their places."""
     held = nodes.select("node", "sketch")
-    both = pairs.join(held.toDF("a", "sa"), "a").join(held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
+    both = joined(joined(pairs, held.toDF("a", "sa"), "a"), held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches, 4096):
@@ -159,7 +159,7 @@ def plausible(pairs: DataFrame, nodes: DataFrame, least: float = PLAUSIBLE) -> D
 
 def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
     """The ``pairs(a, b)`` whose sets in ``held(node, hashes)`` share at least ``likeness`` of their union."""
-    both = pairs.join(held.toDF("a", "sa"), "a").join(held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
+    both = joined(joined(pairs, held.toDF("a", "sa"), "a"), held.toDF("b", "sb"), "b").select("a", "b", "sa", "sb")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
@@ -177,9 +177,10 @@ def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
 def compared(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str, text_col: str) -> DataFrame:
     """The ``pairs(a, b)`` whose texts' shingle sets are exactly so alike, written; only their texts are hashed again."""
     pairs = materialise(plausible(pairs, nodes), "candidates")
-    ends = materialise(nodes.join(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp"), "candidate-nodes")
-    texts = docs.join(ends.select(F.col("node").alias("__node")), docs[id_col] == F.col("__node"), "left_semi")
-    held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node").join(ends, ["node", "fp"], "left_semi")
+    ends = materialise(joined(nodes, pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp"), "candidate-nodes")
+    texts = docs.join(ends.select(F.col("node").alias("__node")).hint("shuffle_hash"), docs[id_col] == F.col("__node"), "left_semi")
+    held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node")
+    held = joined(held, ends, ["node", "fp"], "left_semi")
     held = materialise(held.dropDuplicates(["node"]).select("node", "hashes"), "shingle-sets")
     out = materialise(verified(pairs, held, likeness), "alike")
     for table in (pairs, ends, held):
@@ -189,7 +190,7 @@ def compared(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: floa
 
 def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
     """The ``pairs(a, b)`` whose nodes are of different components by ``labels(node, label)``; nodes without a label are their own."""
-    told = pairs.join(labels.toDF("a", "la"), "a", "left").join(labels.toDF("b", "lb"), "b", "left")
+    told = joined(joined(pairs, labels.toDF("a", "la"), "a", "left"), labels.toDF("b", "lb"), "b", "left")
     return told.where(F.coalesce("la", "a") != F.coalesce("lb", "b")).select("a", "b")
 
 
@@ -261,7 +262,7 @@ def links(nodes: DataFrame) -> DataFrame:
     near = nodes.select("node", "fp", _half_keys(F.col("fp"), flips).alias("key"))
     own = (F.col("key") == F.col("fp").bitwiseAND(F.lit(0xFFFFFFFF))) | (F.col("key") == F.shiftrightunsigned("fp", 32).bitwiseOR(F.lit(1 << 33)))
     near = near.withColumn("least", F.when(own, 2).otherwise(1))
-    live = near.join(halves, "key").where("held >= least").select("node", "fp").distinct()
+    live = joined(near, halves, "key").where("held >= least").select("node", "fp").distinct()
     odd = F.bit_count("fp") % 2 == 1
     variants = live.select("node", "fp", F.explode(F.when(odd, _array(ball(2))).otherwise(_array(ball(1)))).alias("mask"))
     variants = variants.select(F.col("fp").bitwiseXOR(F.col("mask")).alias("variant"), "node", (F.bit_count("mask") <= 1).alias("close"))
@@ -283,22 +284,22 @@ def near_duplicates(docs: DataFrame, shingle: int = 3, id_col: str = "doc_id", t
     linked = links(nodes.select("node", "fp"))
     extra = []
     if likeness is not None:
-        extra = materialise(nodes.join(fps.select(F.col("doc_id").alias("node"), "fp", "sketch"), ["node", "fp"]).dropDuplicates(["node", "fp"]), "sketches")
+        extra = materialise(joined(nodes, fps.select(F.col("doc_id").alias("node"), "fp", "sketch"), ["node", "fp"]).dropDuplicates(["node", "fp"]), "sketches")
         linked = alike(extra, materialise(linked, "ball-links"), docs, likeness, shingle, id_col, text_col)
         extra = [extra]
     labels = components(linked, "simhash")
-    whole = nodes.join(labels, "node", "left").select("fp", F.coalesce("label", "node").alias("component_id"))
+    whole = joined(nodes, labels, "node", "left").select("fp", F.coalesce("label", "node").alias("component_id"))
     whole = materialise(whole, "classes")
     for table in (labels, nodes, *extra):
         remove(table)
-    return fps.join(whole, "fp", "left").select("doc_id", "fp", "component_id")
+    return joined(fps, whole, "fp", "left").select("doc_id", "fp", "component_id")
 
 
 def keep_one(docs: DataFrame, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text", likeness: float = LIKENESS) -> DataFrame:
     """The rows of ``docs`` whose id is the least of its near-duplicate component (rows without an id stay)."""
     classes = near_duplicates(docs, shingle, id_col, text_col, likeness)
     dropped = classes.where("doc_id is not null and doc_id <> component_id").select(F.col("doc_id").alias("__dropped")).distinct()
-    return docs.join(dropped, docs[id_col] == dropped["__dropped"], "left_anti")
+    return docs.join(dropped.hint("shuffle_hash"), docs[id_col] == dropped["__dropped"], "left_anti")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
