@@ -18,8 +18,8 @@ SEED = 42
 HALF = 32
 #: Least hashes that a sketch keeps (16 bits each), and the bands that bring likenesses of 0.8 together: 1 - (1 - 0.8**5)**24 is over 0.9999.
 SKETCH, BANDS, BAND_ROWS = 128, 24, 5
-#: Buckets of at most so many texts compare all of them with each other; crowded ones are split by each of the next TURN bands, up to keys of DEPTH bands.
-CROWD, TURN, DEPTH = 4, 4, 2
+#: Buckets of at most so many texts compare all of them with each other at once; of crowded ones, blocks of BLOCK texts are compared with each other.
+CROWD, BLOCK = 4, 128
 #: Pairs whose sketches agree in a smaller share are not verified: at a likeness of 0.8, 128 independent places do so once in 10^7 pairs.
 PLAUSIBLE = 0.6
 #: Likeness of two texts' sets of shingle hashes at which they are near-duplicates. Sketches only bring candidates together; sets decide.
@@ -110,16 +110,16 @@ def band(i: int):
 
 
 def memberships(nodes: DataFrame) -> DataFrame:
-    """``(node, key, last)`` of ``nodes(node, sketch)``: the buckets of the sketches' bands."""
-    keys = F.array(*[F.struct(F.xxhash64(F.lit(i), band(i)).alias("key"), F.lit(i).alias("last")) for i in range(BANDS)])
-    return nodes.where("sketch is not null").select("node", F.explode(keys).alias("k")).select("node", "k.*")
+    """``(node, key)`` of ``nodes(node, sketch)``: the buckets of the sketches' bands."""
+    keys = F.array(*[F.xxhash64(F.lit(i), band(i)) for i in range(BANDS)])
+    return nodes.where("sketch is not null").select("node", F.explode(keys).alias("key"))
 
 
 def candidates(members: DataFrame) -> DataFrame:
     """``members(node, key)`` to the pairs ``(a, b)`` that a bucket brings together.
 
     In buckets of up to CROWD nodes these are all pairs, at most (CROWD - 1) / 2 for each node. In larger ones each node meets the
-    least and the largest one; what is left to compare there after that goes to buckets of longer keys (see :func:`alike`).
+    least and the largest one, which links most copies; all that is left to compare there after that is compared in blocks (see :func:`rest`).
     """
     sizes = members.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low"), F.max("node").alias("high")).where("low < high")
     known = joined(members.select("node", "key"), sizes, "key")
@@ -136,12 +136,82 @@ def crowds(members: DataFrame, labels: DataFrame) -> DataFrame:
     return joined(own, open_, "key")
 
 
-def extended(members: DataFrame, nodes: DataFrame) -> DataFrame:
-    """The same members under longer keys: each key with each of the TURN bands after its last one, in turn around all bands."""
-    bands = F.array(*[band(i) for i in range(BANDS)])
-    more = F.transform(F.sequence(F.lit(1), F.lit(TURN)), lambda i: (F.col("last") + i) % BANDS)
-    grown = joined(members, nodes.select("node", bands.alias("bands")), "node").select("node", "label", "key", "bands", F.explode(more).alias("last"))
-    return grown.select("node", "label", F.xxhash64("key", "last", F.col("bands")[F.col("last")]).alias("key"), "last")
+def blocks(members: DataFrame) -> DataFrame:
+    """``members(node, key, label)`` to ``(node, label, key, one, two, side)``: every two members of a bucket with different labels share a ``(key, one, two)``, on different sides unless one = two.
+
+    A label of at least BLOCK members in a bucket has blocks of its own, which need not meet each other; the others share blocks. So a
+    group of copies that are linked by now is sent only once for each block of other members.
+    """
+    counts = members.groupBy("key", "label").agg(F.count("*").alias("n"))
+    counts = counts.withColumn("own", F.col("n") >= BLOCK)
+    shared = counts.where(~F.col("own")).groupBy("key").agg(F.sum("n").alias("n"))
+    part = lambda n: F.ceil(F.col(n) / BLOCK).cast("int")
+    big = counts.where("own").select("key", "label", part("n").alias("parts"))
+    small = shared.select("key", F.lit(None).cast("long").alias("label"), part("n").alias("parts"))
+    units = big.union(small).select("key", "label", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part")).select("key", F.struct("label", "part").alias("unit"))
+    other = units.select("key", F.col("unit").alias("two"))
+    apart_ = (F.col("one.label").isNull() & F.col("two.label").isNull()) | ~F.col("one.label").eqNullSafe(F.col("two.label"))
+    pairs = joined(units.withColumnRenamed("unit", "one"), other, "key").where((F.col("one") <= F.col("two")) & apart_)
+    sides = pairs.select("key", "one", "two", F.explode(F.when(F.col("one") == F.col("two"), F.array("one")).otherwise(F.array("one", "two"))).alias("unit"))
+    sides = sides.select("key", F.xxhash64("unit").alias("unit"), F.xxhash64("one").alias("one"), F.xxhash64("two").alias("two"), (F.col("unit") == F.col("two")).alias("side"))
+    told = joined(joined(members, big.withColumnRenamed("parts", "own"), ["key", "label"], "left"), small.select("key", F.col("parts").alias("shared")), "key", "left")
+    unit = F.when(F.col("own").isNull(), F.struct(F.lit(None).cast("long").alias("label"), F.pmod(F.xxhash64("label", "node"), F.col("shared")).cast("int").alias("part")))
+    unit = unit.otherwise(F.struct("label", F.pmod(F.xxhash64("label", "node"), F.col("own")).cast("int").alias("part")))
+    return joined(told.select("key", "node", "label", F.xxhash64(unit).alias("unit")), sides, ["key", "unit"]).select("node", "label", "key", "one", "two", "side")
+
+
+def same_set(x: np.ndarray, y: np.ndarray, likeness: float) -> bool:
+    """Whether two sets of distinct hashes share at least ``likeness`` of their union."""
+    least, most = sorted((len(x), len(y)))
+    same = len(np.intersect1d(x, y, assume_unique=True)) if least >= likeness * most else 0
+    return same >= likeness * (least + most - same)
+
+
+def spanning(node: list[int], label: list[int], side: list[bool], sketched: np.ndarray, held: list[np.ndarray], likeness: float, within: bool, least: float = PLAUSIBLE) -> list[tuple[int, int]]:
+    """Links that join up, beside the labels, all members of a block (``within``) or of two, of which any two of different labels are so alike."""
+    root = {x: x for x in label}
+
+    def top(x: int) -> int:
+        while root[x] != x:
+            root[x] = x = root[root[x]]
+        return x
+
+    out, labels, sides = [], np.array(label), np.array(side)
+    for i in range(len(node) - 1):
+        due = labels[i + 1 :] != labels[i]
+        if not within:
+            due &= sides[i + 1 :] != sides[i]
+        js = i + 1 + np.flatnonzero(due)
+        for j in js[(sketched[js] == sketched[i]).sum(axis=1) >= least * SKETCH].tolist():
+            one, two = top(label[i]), top(label[j])
+            if one != two and same_set(held[i], held[j], likeness):
+                root[max(one, two)] = min(one, two)
+                out.append((min(node[i], node[j]), max(node[i], node[j])))
+    return out
+
+
+def rest(members: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str, text_col: str) -> DataFrame:
+    """Links between members of crowded buckets ``members(node, key, label)``: all that have different labels are compared, however many a bucket holds; written.
+
+    Blocks bring sketches and sets to each other, and give back only links that join members which are not linked yet: rows stay in
+    proportion to the blocks' members though their comparisons do not.
+    """
+    ends = materialise(joined(nodes, members.select("node").distinct(), "node").select("node", "fp", "sketch"), "crowd-nodes")
+    held = materialise(hashed(ends, docs, shingle, id_col, text_col), "crowd-sets")
+    known = joined(ends.select("node", "sketch"), held, "node")
+    sent = joined(blocks(members), known, "node")
+
+    def run(batch: pa.Table) -> pa.Table:
+        c = {k: batch.column(k).to_pylist() for k in ("node", "label", "side", "sketch", "hashes")}
+        within = batch.column("one")[0].as_py() == batch.column("two")[0].as_py()
+        sets = [np.frombuffer(x, "<u8") for x in c["hashes"]]
+        found = spanning(c["node"], c["label"], c["side"], np.frombuffer(b"".join(c["sketch"]), "<u2").reshape(-1, SKETCH), sets, likeness, within)
+        return pa.table({"a": pa.array([x for x, _ in found], pa.int64()), "b": pa.array([y for _, y in found], pa.int64())})
+
+    out = materialise(sent.groupBy("key", "one", "two").applyInArrow(run, "a long, b long").distinct(), "crowd-links")
+    remove(ends)
+    remove(held)
+    return out
 
 
 def plausible(pairs: DataFrame, nodes: DataFrame, least: float = PLAUSIBLE) -> DataFrame:
@@ -163,25 +233,24 @@ def verified(pairs: DataFrame, held: DataFrame, likeness: float) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in slices(batches):
-            keep = []
-            for x, y in zip(part.column("sa"), part.column("sb")):
-                one, two = np.frombuffer(x.as_buffer(), "<u8"), np.frombuffer(y.as_buffer(), "<u8")
-                least, most = sorted((len(one), len(two)))
-                same = len(np.intersect1d(one, two, assume_unique=True)) if least >= likeness * most else 0
-                keep.append(same >= likeness * (least + most - same))
+            keep = [same_set(np.frombuffer(x.as_buffer(), "<u8"), np.frombuffer(y.as_buffer(), "<u8"), likeness) for x, y in zip(part.column("sa"), part.column("sb"))]
             yield part.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.mapInArrow(run, "a long, b long")
 
 
+def hashed(ends: DataFrame, docs: DataFrame, shingle: int, id_col: str, text_col: str) -> DataFrame:
+    """``(node, hashes)`` of ``ends(node, fp)``, one row each; only their texts are hashed again."""
+    texts = docs.join(ends.select(F.col("node").alias("__node")).hint("shuffle_hash"), docs[id_col] == F.col("__node"), "left_semi")
+    held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node")
+    return joined(held, ends.select("node", "fp"), ["node", "fp"], "left_semi").dropDuplicates(["node"]).select("node", "hashes")
+
+
 def compared(pairs: DataFrame, nodes: DataFrame, docs: DataFrame, likeness: float, shingle: int, id_col: str, text_col: str) -> DataFrame:
-    """The ``pairs(a, b)`` whose texts' shingle sets are exactly so alike, written; only their texts are hashed again."""
+    """The ``pairs(a, b)`` whose texts' shingle sets are exactly so alike, written."""
     pairs = materialise(plausible(pairs, nodes), "candidates")
     ends = materialise(joined(nodes, pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "node").select("node", "fp"), "candidate-nodes")
-    texts = docs.join(ends.select(F.col("node").alias("__node")).hint("shuffle_hash"), docs[id_col] == F.col("__node"), "left_semi")
-    held = shingle_sets(texts, shingle, id_col, text_col).withColumnRenamed("doc_id", "node")
-    held = joined(held, ends, ["node", "fp"], "left_semi")
-    held = materialise(held.dropDuplicates(["node"]).select("node", "hashes"), "shingle-sets")
+    held = materialise(hashed(ends, docs, shingle, id_col, text_col), "shingle-sets")
     out = materialise(verified(pairs, held, likeness), "alike")
     for table in (pairs, ends, held):
         remove(table)
@@ -198,28 +267,18 @@ def alike(nodes: DataFrame, known: DataFrame, docs: DataFrame, likeness: float,
     """Links ``(a, b)`` of ``nodes(node, fp, sketch)``, with those ``known``, whose texts' shingle sets are exactly so alike; written.
 
     At first every node is compared with the least one that it meets; of its other pairs, only those whose nodes are not linked by
-    then. Crowded buckets, whose nodes meet two others only, are followed up: unless all their nodes are linked, these
-    go to buckets of their band and one more, where only nodes of different components need to meet, and so on up to DEPTH bands.
+    then. Crowded buckets, whose nodes meet two others only, are compared in full after that, unless all their nodes are linked.
     """
     members, links = materialise(memberships(nodes), "bands"), known
-    for depth in range(1, DEPTH + 1):
-        met = candidates(members)
-        if depth > 1:
-            met = apart(met, labels)
-        met = materialise(met, "met")
-        for pairs in (met.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), met):
-            pairs = pairs if pairs is not met else apart(met, labels)
-            links = links.union(compared(pairs, nodes, docs, likeness, shingle, id_col, text_col))
-            labels = components(links, "simhash-so-far")
-        remove(met)
-        if depth == DEPTH:
-            break
-        left = materialise(crowds(members.select("node", "key", "last"), labels), "crowds")
-        remove(members)
-        if left.isEmpty():
-            break
-        members = materialise(extended(left, nodes), "bands")
-    return links
+    met = materialise(candidates(members), "met")
+    for pairs in (met.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"), met):
+        pairs = pairs if pairs is not met else apart(met, labels)
+        links = links.union(compared(pairs, nodes, docs, likeness, shingle, id_col, text_col))
+        labels = components(links, "simhash-so-far")
+    remove(met)
+    left = materialise(crowds(members, labels), "crowds")
+    remove(members)
+    return links if left.isEmpty() else links.union(rest(left.select("node", "key", "label"), nodes, docs, likeness, shingle, id_col, text_col))
 
 
 def ball(radius: int) -> list[int]:
