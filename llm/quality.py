@@ -189,6 +189,7 @@ def keep(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
                 n = len(words)
                 stay.append(n >= MIN_WORDS and 100 * repeated_words(words) <= MAX_REPEAT * n and model.probability(model.score(raw, words)) >= THRESHOLD)
             yield pa.RecordBatch.from_arrays([c.filter(pa.array(stay, pa.bool_())) for c in part.columns], schema=part.schema)
+        _word_bucket.cache_clear()  # the worker goes on to other stages, whose memory this would take
 
     return docs.mapInArrow(run, schema)
 
